@@ -19,6 +19,12 @@ def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", toxicity.held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("offending").cast("long").alias("n_offending"))
 
 
+def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagkin.llm import secrets
+
+    return secrets.digest(secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagkin.llm import licenses
 
@@ -49,7 +55,7 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_toxicity, op5_licenses, op8_bpe, op9_decontaminate, op10_media)}
+    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op5_licenses, op8_bpe, op9_decontaminate, op10_media)}
 
 
 def oracle_sql() -> dict[str, str]:
