@@ -32,6 +32,12 @@ def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_base", "first_word", "last_word", F.array_join("base_labels", ",").alias("base_labels"), F.array_join("labels", ",").alias("labels"), "score")
 
 
+def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagkin.llm import pii
+
+    return pii.digest(pii.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagkin._tokenizer_assets import path
 
@@ -55,7 +61,7 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op5_licenses, op8_bpe, op9_decontaminate, op10_media)}
+    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op5_licenses, op6_pii, op8_bpe, op9_decontaminate, op10_media)}
 
 
 def oracle_sql() -> dict[str, str]:
