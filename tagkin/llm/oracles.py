@@ -16,3 +16,14 @@ select d.doc_id, cast(len(d.w) as bigint) n_words, cast(coalesce(n_hit, 0) as bi
        sha256(coalesce(s, '')) items_sha256, coalesce(n_hit, 0) > 0 and 20 * coalesce(n_hit, 0) >= len(d.w) contaminated
 from d left join covered using (doc_id) left join items using (doc_id)
 """
+
+OP7 = rf"""
+with u as (select page_id, case when coalesce(url, '') like '%://%' then substr(url, strpos(url, '://') + 3) end r from pages),
+p as (select page_id, coalesce({LOWER.format("regexp_extract(r, '^([^/?#]*)', 1)")}, '') host, coalesce(regexp_extract(r, '(?s)^[^/?#]*([^?#]*)', 1), '') path from u),
+rules(verdict, h, b) as (values ('allow', 'org', '/'), ('block', 'example.org', '/es/'), ('block', 'example.org', '/en/1'), ('allow', 'com', '/fr/'), ('block', 'com', '/de/')),
+best as (select page_id, arg_max(h || b, length(h || b)) rule, arg_max(verdict, length(h || b)) verdict
+         from p join rules on (host = h or host like '%.' || h) and starts_with(path, b) group by page_id)
+select page_id, host, path, rule,
+       coalesce(verdict, case when len(list_intersect(string_split(host, '.'), ['spam-farm', 'cheap-pills', 'free-bets', 'adult-x', 'casino-win'])) > 0 then 'block' else 'allow' end) verdict
+from p left join best using (page_id)
+"""

@@ -38,6 +38,12 @@ def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(pii.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
+def op7_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagkin.llm import urlfilter
+
+    return urlfilter.judge(table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict")
+
+
 def op8_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagkin._tokenizer_assets import path
 
@@ -61,8 +67,10 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op5_licenses, op6_pii, op8_bpe, op9_decontaminate, op10_media)}
+    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op5_licenses, op6_pii, op7_urls, op8_bpe, op9_decontaminate, op10_media)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from tagkin.llm import oracles
+
+    return {"op7_urls": oracles.OP7, "op9_decontaminate": oracles.OP9}
