@@ -27,3 +27,19 @@ select page_id, host, path, rule,
        coalesce(verdict, case when len(list_intersect(string_split(host, '.'), ['spam-farm', 'cheap-pills', 'free-bets', 'adult-x', 'casino-win'])) > 0 then 'block' else 'allow' end) verdict
 from p left join best using (page_id)
 """
+
+OP4 = r"""
+with a as (select doc_id, text, string_split(text, chr(10)) ls from documents where text is not null),
+l as (select doc_id, p - 1 p, ls[p] line, len(list_filter(string_split(ls[p], ' '), lambda x: x <> '')) w from (select doc_id, ls, unnest(range(1, len(ls) + 1)) p from a)),
+d as (select doc_id, list(p order by p) ps, list(line order by p) ns, list(w order by p) ws from l where w > 0 group by doc_id),
+pairs as (select doc_id, i, j, ps, ns, list_sum(list_slice(ws, i, j)) s, list_sum(list_slice(ws, i + 1, j)) s1, list_sum(list_slice(ws, i, j - 1)) s2
+          from (select *, unnest(range(i, least(len(ps), i + 49) + 1)) j from (select *, unnest(range(1, len(ps) + 1)) i from d))),
+win as (select doc_id, ps[i] a, ps[j] b, array_to_string(list_slice(ns, i, j), chr(10)) t from pairs where s >= 50 and (coalesce(s2, 0) < 50 or coalesce(s1, 0) < 50)),
+firsts as (select t, min((doc_id, a)) f from win group by t),
+gone as (select distinct doc_id, unnest(range(a, b + 1)) p from win join firsts using (t) where (doc_id, a) <> f),
+per as (select doc_id, list(p order by p) removed from gone group by doc_id)
+select o.doc_id, coalesce(cast(len(ls) as bigint), 0) n_lines, coalesce(cast(len(removed) as bigint), 0) n_removed, coalesce(array_to_string(removed, ','), '') removed,
+       sha256(coalesce(case when removed is null then o.text
+                       else array_to_string(list_transform(list_filter(range(0, len(ls)), lambda x: not list_contains(removed, x)), lambda x: ls[x + 1]), chr(10)) end, '')) text_sha256
+from documents o left join a using (doc_id) left join per using (doc_id)
+"""
