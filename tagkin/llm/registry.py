@@ -25,6 +25,12 @@ def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
+def op3_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagkin.llm import neardup
+
+    return neardup.find(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op4_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagkin.llm import linededup
 
@@ -73,7 +79,7 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op4_lines, op5_licenses, op6_pii, op7_urls, op8_bpe, op9_decontaminate, op10_media)}
+    return {f.__name__: f for f in (op1_toxicity, op2_secrets, op3_neardup, op4_lines, op5_licenses, op6_pii, op7_urls, op8_bpe, op9_decontaminate, op10_media)}
 
 
 def oracle_sql() -> dict[str, str]:
