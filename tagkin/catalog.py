@@ -4,12 +4,511 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
+from tagkin import oracles as O
+from tagkin import streaming
+from tagkin.functions import distance as D
+from tagkin.functions import tokens as T
+from tagkin.functions.providers import provider_key
+from tagkin.operators import baselines, classify, homogeneity, kcenter, labeling, measures
+from tagkin.plans import cascade, checks
+from tagkin.plans.state import Written
+from tagkin.sources import planted
+from tagkin.sources.tables import table
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+K, DELTA = 16, 0.25
+GRID = [1, 2, 4, 8, 16, 32, 64]
+_QUERIES: dict[str, Query] = {}
+_ORACLES: dict[str, str] = {}
+
+
+def query(oracle: str | None = None) -> Callable[[Query], Query]:
+    def add(f: Query) -> Query:
+        _QUERIES[f.__name__] = f
+        if oracle:
+            _ORACLES[f.__name__] = oracle
+        return f
+
+    return add
+
+
+def _r(column: str, alias: str | None = None):
+    return F.round(column, 6).alias(alias or column)
+
+
+def _store(spark: SparkSession, d: str, level: str = "host", **more) -> DataFrame:
+    return T.skeletons(table(spark, d, "pages"), provider_key("url", level), **more)
+
+
+def _planted(spark: SparkSession, d: str) -> DataFrame:
+    """The planted skeleton store with kind, truth and near_empty, written once so that several reads don't tokenise again."""
+    pages = planted.pages(spark, d).withColumn("tok", T.tag_sequence("html")).drop("html")
+    from tagkin.functions.fingerprint import length_bins
+
+    return Written(spark, "planted").keep(pages.withColumn("n", F.size("tok")).withColumn("bins", length_bins("tok")))
+
+
+def _one_center(store: DataFrame) -> DataFrame:
+    """Members of the single cluster around each provider's lowest page, by fingerprint distance; no Python."""
+    c = store.groupBy("provider").agg(F.min_by(F.struct("page_id", "n", "bins"), "page_id").alias("c"))
+    dist = D.d_fingerprint(F.col("bins"), F.col("c.bins"), F.col("n"), F.col("c.n"))
+    return store.join(c, "provider").select("provider", F.lit(0).alias("cluster"), F.col("c.page_id").alias("center_id"), "page_id", dist.alias("dist"), F.lit("F").alias("tier"))
+
+
+# Page representation ------------------------------------------------------------------------------------------
+
+
+@query(O.TAG_HISTOGRAM)
+def tag_histogram(spark, d):
+    return T.tag_stream(table(spark, d, "pages")).groupBy("tag").agg(F.count_distinct("page_id").alias("n_pages"), F.count("*").alias("n_total"))
+
+
+@query(O.FINGERPRINTS)
+def fingerprints(spark, d):
+    s = _store(spark, d)
+    return s.select("page_id", F.col("n").alias("n_tags"), *(F.col("bins")[b].alias(f"b{b + 1}") for b in range(11)))
+
+
+@query(O.FULL_TOKENS)
+def full_tokens(spark, d):
+    """Attribute-bearing tags, and keywords without closing tags."""
+    p = table(spark, d, "pages")
+    return p.select("page_id", F.size(T.tag_sequence("html", "full")).alias("n_full"), F.size(T.tag_sequence("html", closing=False)).alias("n_open"), F.md5(F.array_join(T.tag_sequence("html", "full"), "|").cast("binary")).alias("digest"))
+
+
+@query(O.SKELETON_COUNTS)
+def skeleton_counts(spark, d):
+    return T.dedupe(_store(spark, d)).groupBy("provider").agg(F.sum("weight").cast("long").alias("pages"), F.count("*").alias("distinct_skeletons"), F.max("weight").alias("max_copies"))
+
+
+@query(O.SCAN_FILTER)
+def scan_filter(spark, d):
+    """Filters on id and url reach the scan; html is read for what they leave only."""
+    return _store(spark, d).where("page_id < 100 and n >= 50").select("page_id", "provider", F.col("n").alias("n_tags"))
+
+
+# Distances ----------------------------------------------------------------------------------------------------
+
+
+def _pairs(spark, d, level="host"):
+    return cascade.pairs_within(_store(spark, d, level))
+
+
+@query(O.PAIR_R)
+def pair_r(spark, d):
+    return cascade.with_bounds(_pairs(spark, d)).select("i", "j", _r("r"))
+
+
+@query(O.PAIR_F)
+def pair_f(spark, d):
+    return cascade.with_bounds(_pairs(spark, d)).select("i", "j", _r("f"))
+
+
+@query(O.PAIR_D)
+def pair_d(spark, d):
+    return cascade.with_struct(_pairs(spark, d)).select("i", "j", "lcs", _r("d"))
+
+
+@query(O.PAIR_CAPPED)
+def pair_capped(spark, d):
+    return cascade.d_capped(_pairs(spark, d), DELTA).select("i", "j", _r("capped"), "tier")
+
+
+@query(O.PAIR_D)
+def pair_d_fold(spark, d):
+    """The same scores by built-in expressions only."""
+    work = _pairs(spark, d).withColumn("lcs", D.fold_score(F.col("ta"), F.col("tb")))
+    return work.select("i", "j", "lcs", F.round(D.d_struct(F.col("lcs"), F.col("na"), F.col("nb")), 6).alias("d"))
+
+
+@query(O.PAIR_D)
+def pair_d_general(spark, d):
+    """The same scores by the general recurrence with match 1, mismatch 0, gap 0."""
+    work = _pairs(spark, d).withColumn("lcs", D.align_score_general("ta", "tb").cast("int"))
+    return work.select("i", "j", "lcs", F.round(D.d_struct(F.col("lcs"), F.col("na"), F.col("nb")), 6).alias("d"))
+
+
+@query(O.PAIR_CLOSER)
+def pair_closer(spark, d):
+    """Distances below a current one of 0.2; bounds drop the rest before any alignment."""
+    return cascade.d_if_closer(_pairs(spark, d).withColumn("now", F.lit(0.2)), "now").select("i", "j", _r("closer"))
+
+
+@query(O.BOUND_CHECK)
+def bound_check(spark, d):
+    return checks.bounds_hold(_pairs(spark, d))
+
+
+@query()
+def metric_axiom_check(spark, d):
+    """Identity, symmetry and triangle of R, F, D and the capped value over all pages of the smaller of tables; the capped one breaks the triangle."""
+    s = _store(spark, d).where("page_id < 120")
+    side = lambda i, x: s.select(F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
+    every = Written(spark, "axioms").keep(cascade.d_capped(cascade.with_struct(cascade.with_bounds(side("i", "a").crossJoin(side("j", "b")))), DELTA).select("i", "j", "r", "f", "d", "capped"))
+    out = None
+    for name in ("r", "f", "d", "capped"):
+        one = checks.metric_axioms(every.withColumn("dist", F.col(name))).withColumn("distance", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query(O.TIER_SHARES)
+def tier_shares(spark, d):
+    calls = cascade.d_capped(_pairs(spark, d), DELTA).groupBy("provider", "tier").agg(F.count("*").alias("logical_calls"))
+    return measures.tier_shares(calls, ["provider"]).select("provider", _r("pct_r"), _r("pct_f"), _r("pct_d"), "calls")
+
+
+@query(O.TIER_ROLLUP)
+def tier_rollup(spark, d):
+    s = _store(spark, d)
+    brand = F.coalesce(F.get(F.split("provider", r"\."), F.size(F.split("provider", r"\.")) - 3), F.lit(""))
+    calls = cascade.d_capped(cascade.pairs_within(s), DELTA).select(brand.alias("brand"), F.col("provider").alias("host"), "tier")
+    return calls.rollup("brand", "host", "tier").agg(F.count("*").alias("calls"), F.grouping_id().cast("long").alias("gid"))
+
+
+@query(O.BOUND_TIGHTNESS)
+def bound_tightness(spark, d):
+    out = measures.bound_tightness(cascade.with_struct(cascade.with_bounds(_pairs(spark, d))), DELTA)
+    return out.select(*(_r(c) for c in out.columns))
+
+
+@query(O.SIZE_BAND_PAIRS)
+def size_band_pairs(spark, d):
+    return cascade.size_band_pairs(_store(spark, d), DELTA).select("i", "j", _r("r"))
+
+
+@query(O.NEAREST_CENTER)
+def nearest_center(spark, d):
+    s = _store(spark, d)
+    return cascade.nearest_center(s, s.where("page_id < 8")).select("page_id", "center_id", _r("d"))
+
+
+@query(O.FARTHEST_PAGES)
+def farthest_pages(spark, d):
+    """The three pages of each suffix farthest (by fingerprint) from its first page; a limit that is the feature."""
+    m = _one_center(_store(spark, d, "suffix")).withColumn("dist", _r("dist"))
+    rank = F.row_number().over(Window.partitionBy("provider").orderBy(F.col("dist").desc(), "page_id"))
+    return m.withColumn("rank", rank).where("rank <= 3").select("provider", "rank", "page_id", "dist")
+
+
+@query(O.MEMBER_RANK)
+def member_rank(spark, d):
+    w = Window.partitionBy("provider").orderBy("dist", "page_id")
+    m = _one_center(_store(spark, d, "suffix")).withColumn("dist", _r("dist"))
+    return m.select("provider", "page_id", "dist", F.row_number().over(w).alias("rank"), F.round(F.percent_rank().over(w), 6).alias("percent_rank"))
+
+
+@query(O.EVENT_SEQ)
+def event_seq_distance(spark, d):
+    """Alignment of the first 30 event types of users 1 to 25, pair by pair: tag-like sequences that are no pages."""
+    first = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+    e = table(spark, d, "events").select("user_id", "ts", "event_id", "event_type").where("user_id <= 25").withColumn("x", first).where("x <= 30")
+    s = e.groupBy("user_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("x", "event_type"))), lambda v: v["event_type"]).alias("tok"))
+    a, b = s.select(F.col("user_id").alias("u"), F.col("tok").alias("ta")), s.select(F.col("user_id").alias("v"), F.col("tok").alias("tb"))
+    p = a.join(b, F.col("u") < F.col("v")).withColumn("lcs", D.align_score("ta", "tb"))
+    return p.select("u", "v", "lcs", F.round(D.d_struct(F.col("lcs"), F.size("ta"), F.size("tb")), 6).alias("d"))
+
+
+# Clustering ---------------------------------------------------------------------------------------------------
+
+
+@query(O.FURTHEST_FIRST_K4)
+def furthest_first_k4(spark, d):
+    return kcenter.centers(_store(spark, d, "suffix"), 4, "F").select("provider", "rank", "center_id", _r("radius"))
+
+
+@query()
+def cluster_members(spark, d):
+    return kcenter.furthest_first_pruned(_store(spark, d, "suffix"), K, "capped", "sound").select("provider", "cluster", "center_id", "page_id", _r("dist"), "tier")
+
+
+@query()
+def cluster_rounds(spark, d):
+    """The distributed rounds on every provider."""
+    return kcenter.rounds(_store(spark, d, "suffix"), 6, "capped", "sound").select("provider", "cluster", "center_id", "page_id", _r("dist"), "tier")
+
+
+@query()
+def cluster_coreset(spark, d):
+    m = homogeneity.per_cluster(kcenter.coreset(_store(spark, d, "suffix"), 8))
+    return m.groupBy("provider").agg(F.count("*").alias("clusters"), F.round(F.max("max_dist"), 6).alias("radius"))
+
+
+@query()
+def prune_equals_plain(spark, d):
+    """Rows in which pruned and plain clustering differ (none), by distance and rule, and the calls of both."""
+    s = _store(spark, d, "suffix")
+    out = None
+    for dist, rule in (("D", "paper"), ("F", "paper"), ("R", "paper"), ("capped", "sound"), ("capped", "paper")):
+        a, b = kcenter.furthest_first(s, K, dist), kcenter.furthest_first(s, K, dist, rule)
+        differ = a.select("provider", "page_id", "center_id").exceptAll(b.select("provider", "page_id", "center_id")).agg(F.count("*").alias("differing"))
+        gain = measures.pruning_gain(kcenter.furthest_first(s, K, dist, counters=True), kcenter.furthest_first(s, K, dist, rule, counters=True)).agg(F.sum("plain_calls").alias("plain_calls"), F.sum("pruned_calls").alias("pruned_calls"))
+        one = differ.crossJoin(gain).select(F.lit(dist).alias("dist"), F.lit(rule).alias("rule"), "differing", "plain_calls", "pruned_calls")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def tier_counts_by_class(spark, d):
+    """Calls of the cascade inside the clustering, by class of provider and in all."""
+    s = _planted(spark, d)
+    kind = s.groupBy("provider").agg(F.max(F.when(F.col("kind") == "parking", "SPAM").otherwise("ISP")).alias("class"))
+    calls = kcenter.furthest_first_pruned(s, K, "capped", "sound", counters=True).join(kind, "provider")
+    every = calls.unionByName(calls.withColumn("class", F.lit("Total")))
+    out = measures.tier_shares(every, ["class"]).join(every.groupBy("class").agg(F.sum("cells").alias("cells"), F.sum("executed_calls").alias("executed"), F.sum("skipped").alias("skipped")), "class")
+    return out.select("class", _r("pct_r"), _r("pct_f"), _r("pct_d"), "calls", "executed", "cells", "skipped")
+
+
+@query()
+def kcenter_vectors(spark, d):
+    """Furthest-first in another metric space: clusters of unit vectors and their purity by label."""
+    m = kcenter.vectors(table(spark, d, "embeddings"), 10)
+    most = m.groupBy("cluster", "center_id", "label").agg(F.count("*").alias("c"), F.max("dist").alias("far"))
+    return most.groupBy("cluster", "center_id").agg(F.sum("c").alias("size"), F.round(F.max("far"), 6).alias("radius"), F.round(F.max("c") / F.sum("c"), 6).alias("purity"))
+
+
+def _curve(s: DataFrame, grid: list[int], dist: str = "D") -> DataFrame:
+    """(provider, kind, k, mean radius, max radius) from one clustering per k."""
+    kind = s.groupBy("provider").agg(F.max("kind").alias("kind"))
+    out = None
+    for k in grid:
+        m = kcenter.furthest_first_pruned(s, k, dist)
+        one = homogeneity.weighted_radius(m).select("provider", F.col("radius")).join(homogeneity.weighted_radius(m, "max").select("provider", F.col("radius").alias("radius_max")), "provider").withColumn("k", F.lit(k))
+        out = one if out is None else out.unionByName(one)
+    return out.join(kind, "provider").select("provider", "kind", "k", _r("radius"), _r("radius_max"))
+
+
+@query()
+def radius_curve(spark, d):
+    """Average radius by k for three parking providers, three hosts and the shared-frame one."""
+    s = _planted(spark, d)
+    sizes = s.groupBy("provider").agg(F.max("kind").alias("kind"), F.count("*").alias("n")).withColumn("truth", F.when(F.col("kind") == "parking", "spam").otherwise("regular")).where("kind <> 'mixed'")
+    picked = labeling.pick_providers(sizes).select("provider")
+    return _curve(s.join(F.broadcast(picked), "provider"), GRID)
+
+
+@query()
+def separation_gap(spark, d):
+    out = measures.separation_gap(_curve(_planted(spark, d).where("kind <> 'mixed'"), [4, 16]))
+    return out.select("k", _r("spam_max"), _r("other_min"), _r("gap"))
+
+
+@query(O.RADIUS_DELTA)
+def radius_delta(spark, d):
+    """How much the fingerprint radius falls with each further centre."""
+    c = kcenter.centers(_store(spark, d, "suffix"), 4, "F").withColumn("radius", _r("radius"))
+    before = F.lag("radius").over(Window.partitionBy("provider").orderBy("rank"))
+    return c.select("provider", (F.col("rank") + 1).cast("int").alias("k"), F.round(before - F.col("radius"), 6).alias("drop"))
+
+
+@query(O.CLUSTERING_DIFF)
+def clustering_diff(spark, d):
+    """Pages whose one-centre verdict differs between two thresholds, by side."""
+    m = _one_center(_store(spark, d, "suffix")).withColumn("dist", _r("dist"))
+    a, b = m.where("dist < 0.1").select("page_id"), m.where("dist < 0.2").select("page_id")
+    return a.exceptAll(b).withColumn("side", F.lit("tight")).unionByName(b.exceptAll(a).withColumn("side", F.lit("wide")))
+
+
+# Verdicts and evaluation --------------------------------------------------------------------------------------
+
+
+@query(O.CORPUS_PROFILE)
+def corpus_profile(spark, d):
+    return planted.pages(spark, d).groupBy("kind").agg(F.count_distinct("provider").alias("providers"), F.count("*").alias("pages"), F.sum(F.when(F.col("truth") == "spam", 1).otherwise(0)).alias("spam_pages"))
+
+
+@query(O.CLUSTER_STATS)
+def cluster_stats(spark, d):
+    s = homogeneity.per_cluster(_one_center(_planted(spark, d)))
+    return s.select("provider", "cluster", "size", _r("mean_dist"), _r("max_dist"))
+
+
+@query(O.CLUSTER_VERDICT)
+def cluster_verdict(spark, d):
+    s = classify.clusters(homogeneity.per_cluster(_one_center(_planted(spark, d))))
+    return s.select("provider", "cluster", "verdict")
+
+
+def _scored(s: DataFrame, members: DataFrame, **more) -> DataFrame:
+    return classify.verdicts(members, **more).join(s.select("page_id", "kind", "truth", "near_empty"), "page_id")
+
+
+@query(O.SITE_CONFUSION)
+def site_confusion(spark, d):
+    s = _planted(spark, d)
+    return measures.confusion(_scored(s, _one_center(s))).select("truth", "predicted", "n", _r("pct"))
+
+
+@query(O.SITE_EVAL)
+def site_eval(spark, d):
+    s = _planted(spark, d)
+    return _rounded(measures.scores(measures.confusion(_scored(s, _one_center(s)))))
+
+
+def _rounded(df: DataFrame) -> DataFrame:
+    return df.select(*(_r(c) if t == "double" else F.col(c) for c, t in df.dtypes))
+
+
+def _provider_cells(s: DataFrame, sites: DataFrame) -> DataFrame:
+    predicted = classify.providers(sites).select("provider", F.col("verdict").alias("predicted"))
+    truth = classify.providers(s.select("provider", "truth"), "truth").select("provider", F.col("verdict").alias("truth"))
+    return measures.confusion(predicted.join(truth, "provider"))
+
+
+@query(O.PROVIDER_EVAL)
+def provider_eval(spark, d):
+    s = _planted(spark, d)
+    return _rounded(measures.scores(_provider_cells(s, _scored(s, _one_center(s)))))
+
+
+@query()
+def method_compare(spark, d):
+    """Accuracy and F of the structural method and both LSH verdicts, for sites and providers, at k = 16."""
+    s = _planted(spark, d)
+    kept = Written(spark, "compare")
+    ours = kept.keep(kcenter.furthest_first_pruned(s, K))
+    lsh = kept.keep(baselines.lsh_clusters(s))
+    info = s.select("page_id", "truth")
+    methods = {"structural": classify.verdicts(ours), "structural_max": classify.verdicts(ours, kind="max"), "lsh": classify.verdicts(lsh), "lsh_size": baselines.size_verdicts(lsh)}
+    out = None
+    for name, sites in methods.items():
+        scored = kept.keep(sites.join(info, "page_id"))
+        for level, cells in (("site", measures.confusion(scored)), ("provider", _provider_cells(s, scored))):
+            one = measures.scores(cells).withColumns({"method": F.lit(name), "level": F.lit(level)})
+            out = one if out is None else out.unionByName(one)
+    return _rounded(out)
+
+
+@query(O.PUBLISHED)
+def published_metrics_check(spark, d):
+    """Accuracy and weighted F from the published confusion shares, as a test of the formulae."""
+    #: Fixed values: (method, truth, predicted, percent).
+    cells = [("ours", "regular", "regular", 82.21), ("ours", "regular", "spam", 3.06), ("ours", "spam", "regular", 0.65), ("ours", "spam", "spam", 14.08), ("lsh", "regular", "regular", 61.56), ("lsh", "regular", "spam", 3.35), ("lsh", "spam", "regular", 23.70), ("lsh", "spam", "spam", 11.39)]
+    df = spark.createDataFrame(cells, "method string, truth string, predicted string, n double")
+    return _rounded(measures.scores(df, by=["method"]).select("method", "accuracy", "f_weighted"))
+
+
+@query(O.ERROR_ANATOMY)
+def error_anatomy(spark, d):
+    s = _planted(spark, d)
+    return measures.error_anatomy(_scored(s, _one_center(s)))
+
+
+@query()
+def delta_sensitivity(spark, d):
+    """Verdicts that change when the cascade stops at other distances, against the full distance."""
+    s = _planted(spark, d)
+    kept = Written(spark, "delta")
+    base = kept.keep(classify.verdicts(kcenter.furthest_first_pruned(s, K)))
+    out = None
+    for delta in (0.1, 0.2, 0.25, 0.3, 1.0):
+        sites = kept.keep(classify.verdicts(kcenter.furthest_first_pruned(s, K, "capped", "sound", delta)))
+        one = measures.changed(base, sites).select(F.lit(delta).alias("delta"), F.col("changed").alias("changed_sites"))
+        two = measures.changed(classify.providers(base), classify.providers(sites), "provider", "verdict").select(F.col("changed").alias("changed_providers"))
+        one = one.crossJoin(two)
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query()
+def radius_choice(spark, d):
+    """k and threshold as the tuning procedure picks them."""
+    got = labeling.choose(_curve(_planted(spark, d).where("kind <> 'mixed'"), [2, 4, 8, 16, 32]))
+    return spark.createDataFrame([(got["k"], round(got["delta"], 6))], "k int, delta double")
+
+
+@query(O.BLOCKLIST)
+def blocklist(spark, d):
+    p = classify.providers(classify.verdicts(_one_center(_planted(spark, d))))
+    return classify.blocklist(p).select("provider", _r("spam_share"), "mixed")
+
+
+def _listed(spark, d):
+    return classify.providers(planted.pages(spark, d).select("provider", "truth"), "truth").where("verdict = 'spam'").select("provider")
+
+
+@query(O.SCREEN_SEMI)
+def screen_semi(spark, d):
+    return classify.screen(planted.pages(spark, d).select("page_id", "provider"), _listed(spark, d), keep="listed")
+
+
+@query(O.SCREEN_ANTI)
+def screen_anti(spark, d):
+    return classify.screen(planted.pages(spark, d).select("page_id", "provider"), _listed(spark, d))
+
+
+@query(O.REDIRECTS)
+def redirects(spark, d):
+    return classify.redirects(planted.pages(spark, d, refresh=True))
+
+
+@query(O.REDIRECT_VERDICTS)
+def redirect_verdicts(spark, d):
+    p = planted.pages(spark, d, refresh=True)
+    parking = p.where("kind = 'parking'").select(F.concat(F.lit("park"), "provider", F.lit(".example.net")).alias("host")).distinct()
+    return classify.redirect_verdicts(p, parking).groupBy("predicted").agg(F.count("*").alias("n"))
+
+
+@query(O.CONTENT_RULES)
+def content_rules(spark, d):
+    return baselines.content_rules(table(spark, d, "pages")).select("page_id", "links", "predicted")
+
+
+@query()
+def lsh_clusters(spark, d):
+    m = baselines.lsh_clusters(_store(spark, d, "suffix"))
+    return m.groupBy("provider", "cluster").agg(F.count("*").alias("size"), F.round(F.max("dist"), 6).alias("max_dist"))
+
+
+@query()
+def label_rounds(spark, d):
+    """The log of the labelling rounds over one provider kind's pages, with the planted truth as voter."""
+    s = _planted(spark, d).where("provider in ('0', '3')").drop("provider")
+    log = labeling.propagate(s, lambda p: F.col("truth"), seeds_per_round=24, max_rounds=4)[1]
+    return spark.createDataFrame([(r["round"], r["votes"], r["labelled"], r["remaining"]) for r in log], "round int, votes int, labelled int, remaining int")
+
+
+# Supporting operators -----------------------------------------------------------------------------------------
+
+
+@query(O.JOIN_LABELS)
+def join_labels(spark, d):
+    docs = table(spark, d, "documents").select("doc_id", "source")
+    return docs.join(table(spark, d, "labels"), "doc_id").groupBy("source", "quality", "toxic").agg(F.count("*").alias("n"))
+
+
+@query(O.EVENT_WINDOWS)
+def event_windows(spark, d):
+    return streaming.event_windows(table(spark, d, "events"))
+
+
+@query(O.EVENT_WINDOWS_SLIDING)
+def event_windows_sliding(spark, d):
+    return streaming.event_windows(table(spark, d, "events"), "2 hours", "1 hour")
+
+
+@query(O.EVENT_PROPS)
+def event_props(spark, d):
+    return table(spark, d, "events").select(F.get_json_object("props", "$.k").alias("k")).groupBy("k").agg(F.count("*").alias("n"))
+
+
+@query(O.LABEL_AS_OF)
+def label_as_of(spark, d):
+    """For every order the last event of the user of the same number at or before it: one pass over both, no range join."""
+    e = table(spark, d, "events").select(F.col("user_id").alias("key"), "ts", F.col("event_id"), F.lit(0).alias("side"), F.lit(None).cast("long").alias("o"))
+    o = table(spark, d, "orders").select(F.col("o_custkey").alias("key"), F.col("o_orderdate").cast("timestamp").alias("ts"), F.lit(None).cast("long").alias("event_id"), F.lit(1).alias("side"), F.col("o_orderkey").alias("o"))
+    e = e.withColumn("ts", F.col("ts").cast("timestamp"))
+    w = Window.partitionBy("key").orderBy("ts", "side", "event_id").rowsBetween(Window.unboundedPreceding, 0)
+    both = e.unionByName(o).withColumn("last", F.last("event_id", ignorenulls=True).over(w))
+    return both.where("side = 1").select(F.col("o").alias("o_orderkey"), F.col("last").alias("event_id"))
+
+
+def queries() -> dict[str, Query]:
+    return dict(_QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(_ORACLES)

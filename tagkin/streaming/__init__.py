@@ -1 +1,76 @@
+"""Keeping the blocklist current: arriving pages against frozen centres."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from tagkin.functions import distance as D
+from tagkin.functions.tokens import tag_sequence
+
+
+def arriving(spark: SparkSession, folder: str, schema: str, per_trigger: int = 100) -> DataFrame:
+    """Parquet files as they come into a folder."""
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+
+
+def site_verdicts(pages: DataFrame, centers: DataFrame, provider: str = "provider", delta: float = 0.25) -> DataFrame:
+    """Pages (page_id, provider, html, ts) with the verdict of the nearest frozen centre of their provider.
+
+    ``centers``: provider, tok, n, bins, verdict; static, at most k a provider. Pages of providers without centres are regular.
+    """
+    frozen = centers.groupBy("provider").agg(F.array_sort(F.collect_list(F.struct("verdict", "tok", "n"))).alias("cs"))
+    work = pages.withColumn("tok", tag_sequence("html")).withColumn("n", F.size("tok")).join(frozen, provider, "left")
+
+    @F.pandas_udf("string")
+    def nearest(tok, cs):  # noqa: ANN001
+        import pandas as pd
+
+        out = []
+        for t, options in zip(tok, cs):
+            best = (2.0, "regular")
+            for o in [] if options is None else options:
+                n = max(len(t), o["n"])
+                low = 1 - min(len(t), o["n"]) / n if n else 0.0
+                if low < best[0]:
+                    d = 1 - D.score_with(D.masks(o["tok"]), o["n"], t) / n if n else 0.0
+                    best = min(best, (d, o["verdict"]))
+            out.append(best[1] if best[0] <= delta else "regular")
+        return pd.Series(out)
+
+    return work.withColumn("predicted", nearest("tok", "cs")).drop("tok", "n", "cs")
+
+
+def provider_shares(verdicts: DataFrame, late: str = "1 day", every: str = "1 day") -> DataFrame:
+    """(window, provider, n, spam) over event time; pages later than ``late`` are left to the next batch run."""
+    return verdicts.withWatermark("ts", late).groupBy(F.window("ts", every), "provider").agg(F.count("*").alias("n"), F.sum(F.when(F.col("predicted") == "spam", 1).otherwise(0)).alias("spam"))
+
+
+def first_seen(pages: DataFrame, late: str = "1 day") -> DataFrame:
+    """Each page once within the watermark."""
+    return pages.withWatermark("ts", late).dropDuplicatesWithinWatermark(["page_id"])
+
+
+def upsert(path: str) -> Callable[[DataFrame, int], None]:
+    """For foreachBatch: keeps each provider's counts of all windows so far in one table per batch number."""
+
+    def run(batch: DataFrame, number: int) -> None:
+        batch.select("provider", F.col("window.start").alias("start"), "n", "spam").write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return run
+
+
+def current_list(spark: SparkSession, path: str) -> DataFrame:
+    """(provider, n, spam_share, verdict) from the latest counts of every window."""
+    latest = spark.read.parquet(path).groupBy("provider", "start").agg(F.max_by(F.struct("n", "spam"), "batch").alias("x"))
+    out = latest.groupBy("provider").agg(F.sum("x.n").alias("n"), (F.sum("x.spam") / F.sum("x.n")).alias("spam_share"))
+    return out.withColumn("verdict", F.when(F.col("spam_share") > 0.5, "spam").otherwise("regular"))
+
+
+def event_windows(events: DataFrame, size: str = "1 hour", slide: str | None = None) -> DataFrame:
+    """(window_start, event_type, n); works on a table and on a stream alike."""
+    return events.groupBy(F.window("ts", size, slide or size).alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("window_start"), "event_type", "n")
+
 
