@@ -23,10 +23,10 @@ frequent shingles (which only steer the order; any order is exact).
 
 from __future__ import annotations
 
+import gc
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -35,11 +35,10 @@ from tagkin.llm import kernels as K
 from tagkin.llm.shared import Scratch
 
 SHINGLE, PERCENT = 5, 80
-SIG_WORDS = 16  # of 64 bits
+SIG_BYTES = 128  # of the smallest signature; larger sets have two to the n times as many, a bit for about half a shingle
 MOST_MEMBERS, FAN_OUT = 2048, 16
 MOST_FREQUENT, LEAST_FREQUENT = 1 << 20, 16
 FILTER_BITS = 26
-STAR_ROUNDS = 2
 
 
 def _least(n, percent: int):
@@ -72,11 +71,19 @@ def _key(tokens: np.ndarray) -> int:
 
 
 def _signature(tokens: np.ndarray) -> bytes:
-    bits = np.zeros(SIG_WORDS * 64, np.uint8)
-    bits[(tokens >> np.uint64(20)) & np.uint64(SIG_WORDS * 64 - 1)] = 1
+    size = SIG_BYTES * 8
+    while size < 2 * len(tokens):
+        size *= 2
+    bits = np.zeros(size, np.uint8)
+    bits[(tokens >> np.uint64(20)) & np.uint64(size - 1)] = 1
     return np.packbits(bits).tobytes()
 
 
+def _folded(sig: bytes, size: int = SIG_BYTES) -> np.ndarray:
+    """A signature of ``size`` bytes from one that is as long or longer."""
+    return np.bitwise_or.reduce(np.frombuffer(sig, np.uint64).reshape(-1, size // 8), axis=0)
+
+
 def _lists(arrays: list[np.ndarray]) -> pa.Array:
     offsets = np.concatenate([[0], np.cumsum([len(a) for a in arrays])]).astype(np.int32)
     values = np.concatenate(arrays).view(np.int64) if arrays else np.zeros(0, np.int64)
@@ -109,31 +116,82 @@ def _in_bitmap(hashes: np.ndarray, bitmap: np.ndarray) -> np.ndarray:
     return (bitmap[at >> np.uint64(6)] >> (at & np.uint64(63))) & np.uint64(1) == 1
 
 
+def _packed(rows: DataFrame, produce, consume, schema: str) -> DataFrame:
+    """A shuffle of hashes in packed arrays, by leading bits.
+
+    ``produce`` turns batches into (single, value, several, count): hashes met
+    once in a stretch of the input with their value, and those met more
+    often, already combined, so that a frequent hash costs one entry a
+    stretch. ``consume`` gets all of these of one bucket.
+    """
+    buckets = 2 * int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for arrays in produce(batches):
+            out: list[tuple] = []
+            for kind, (t, v) in enumerate((arrays[:2], arrays[2:])):
+                where = (t >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)
+                order = np.argsort(where, kind="stable")
+                t, v, where = t[order], v[order], where[order]
+                at = np.flatnonzero(np.concatenate([[True], where[1:] != where[:-1]])) if len(t) else []
+                out += [(int(where[i]), kind, t[i:j].tobytes(), v[i:j].tobytes()) for i, j in zip(at, [*at[1:], len(t)])]
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.int32(), pa.int32(), pa.binary(), pa.binary()))], ["bucket", "kind", "t", "v"])
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+        for batch in batches:
+            for bucket, kind, t, v in zip(*(c.to_pylist() for c in batch.columns)):
+                if bucket != now and held:
+                    yield consume(*_collected(held))
+                    held = []
+                now = bucket
+                held.append((kind, t, v))
+        if held:
+            yield consume(*_collected(held))
+
+    packed = rows.mapInArrow(split, "bucket int, kind int, t binary, v binary")
+    return packed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(gather, schema)
+
+
+def _collected(held: list[tuple[int, bytes, bytes]]) -> tuple[np.ndarray, ...]:
+    join = lambda kind, at, dtype: np.frombuffer(b"".join(h[at] for h in held if h[0] == kind), dtype)
+    return join(0, 1, np.uint64), join(0, 2, np.int64), join(1, 1, np.uint64), join(1, 2, np.int64)
+
+
+_STRETCH = 500_000
+
+
 def _frequent(docs: DataFrame, id_col: str, text_col: str, percent: int) -> np.ndarray:
     """The most frequent shingles of all plain prefixes: those in at least 16 sets or, if these are too many, in more."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def produce(batches: Iterator[pa.RecordBatch]):
         held, size = [], 0
-        names = ["t", "n"]
 
-        def flush() -> pa.RecordBatch:
+        def flush():
             t, n = np.unique(np.concatenate(held), return_counts=True)
-            return pa.RecordBatch.from_arrays([pa.array(t.view(np.int64)), pa.array(n.astype(np.int32))], names)
+            one = n == 1
+            return t[one], np.zeros(one.sum(), np.int64), t[~one], n[~one].astype(np.int64)
 
         for _, found in sets(batches, id_col, text_col):
             for tokens in found:
                 if len(tokens):
                     held.append(_prefix(tokens, percent, tokens, None))
                     size += len(held[-1])
-            if size > 500_000:
+            if size > _STRETCH:
                 yield flush()
                 held, size = [], 0
         if held:
             yield flush()
 
-    counts = docs.select(id_col, text_col).mapInArrow(run, "t long, n int").groupBy("t").agg(F.sum("n").alias("n")).where(F.col("n") >= LEAST_FREQUENT)
+    def consume(single, _, several, count) -> pa.RecordBatch:
+        t, back = np.unique(np.concatenate([single, several]), return_inverse=True)
+        n = np.bincount(back, np.concatenate([np.ones(len(single)), count]), len(t)).astype(np.int64)
+        keep = n >= LEAST_FREQUENT
+        return pa.RecordBatch.from_arrays([pa.array(t[keep].view(np.int64)), pa.array(n[keep])], ["t", "n"])
+
     scratch = Scratch(docs.sparkSession, "frequent")
-    counts = scratch.keep(counts)
+    counts = scratch.keep(_packed(docs.select(id_col, text_col), produce, consume, "t long, n long"))
     by = counts.groupBy(F.floor(F.log2("n")).cast("int").alias("k")).agg(F.count("*").alias("c")).collect()
     total, least = 0, None
     for r in sorted(by, key=lambda r: -r["k"]):
@@ -146,6 +204,43 @@ def _frequent(docs: DataFrame, id_col: str, text_col: str, percent: int) -> np.n
     return out
 
 
+def _shared(rows: DataFrame) -> DataFrame:
+    """Prefix shingles held by two different keys at least."""
+
+    def produce(batches: Iterator[pa.RecordBatch]):
+        held, size = [], 0
+
+        def flush():
+            t, key = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
+            order = np.lexsort((key, t))
+            t, key = t[order], key[order]
+            new = np.concatenate([[True], t[1:] != t[:-1]])
+            first = np.flatnonzero(new)
+            last = np.append(first[1:], len(t)) - 1
+            one = key[first] == key[last]
+            return t[first[one]], key[first[one]], t[first[~one]], np.zeros((~one).sum(), np.int64)
+
+        for batch in batches:
+            lists = batch.column(1)
+            n = np.diff(lists.offsets.to_numpy())
+            held.append((lists.flatten().to_numpy().view(np.uint64), np.repeat(batch.column(0).to_numpy(), n)))
+            size += len(held[-1][0])
+            if size > _STRETCH:
+                yield flush()
+                held, size = [], 0
+        if size:
+            yield flush()
+
+    def consume(single, key, several, _) -> pa.RecordBatch:
+        order = np.lexsort((key, single))
+        t, key = single[order], key[order]
+        twice = t[1:][(t[1:] == t[:-1]) & (key[1:] != key[:-1])]
+        found = np.unique(np.concatenate([several, twice]))
+        return pa.RecordBatch.from_arrays([pa.array(found.view(np.int64))], ["t"])
+
+    return _packed(rows.where("n > 0").select("key", "prefix"), produce, consume, "t long")
+
+
 def describe(docs: DataFrame, frequent: np.ndarray, id_col: str, text_col: str, percent: int) -> DataFrame:
     """id, key, n, prefix and signature of every row; rows without words have n = 0 and no prefix."""
     quick = None
@@ -172,36 +267,52 @@ def describe(docs: DataFrame, frequent: np.ndarray, id_col: str, text_col: str,
 
 
 def _whole_sets(docs: DataFrame, wanted: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(key, tokens) of the wanted keys, one row each; the bitmap only thins out, the join decides."""
-    shipped = docs.sparkSession.sparkContext.broadcast(_bitmap(wanted, "key"))
+    """(key, tokens) of the wanted (key, mark), from the row whose id has that mark. Bitmaps thin out; whoever joins decides."""
+    shipped = docs.sparkSession.sparkContext.broadcast((_bitmap(wanted, "key"), _bitmap(wanted, "mark")))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, found in sets(batches, id_col, text_col):
-            keys = np.array([_key(t) for t in found], np.int64)
-            keep = np.flatnonzero(_in_bitmap(keys.view(np.uint64), shipped.value)).tolist()
-            if keep:
-                yield pa.RecordBatch.from_arrays([pa.array(keys[keep]), _lists([found[i] for i in keep])], ["key", "tokens"])
+        keys_in, marks_in = shipped.value
+        for rows, found in sets(batches, id_col, text_col):
+            marks = rows.column(2).to_numpy()
+            keep = [i for i in np.flatnonzero(_in_bitmap(marks.view(np.uint64), marks_in)).tolist() if len(found[i])]
+            keys = np.array([_key(found[i]) for i in keep], np.int64)
+            ok = np.flatnonzero(_in_bitmap(keys.view(np.uint64), keys_in)).tolist()
+            if ok:
+                yield pa.RecordBatch.from_arrays([pa.array(keys[ok]), pa.array(marks[keep][ok]), _lists([found[keep[i]] for i in ok])], ["key", "mark", "tokens"])
 
-    return docs.select(id_col, text_col).mapInArrow(run, "key long, tokens array<long>").dropDuplicates(["key"])
+    return docs.select(id_col, text_col, F.xxhash64(id_col).alias("mark")).mapInArrow(run, "key long, mark long, tokens array<long>")
 
 
-def _may_link(a: str, b: str, percent: int) -> Column:
-    """Upper bounds on the overlap of two described sets, from sizes and bitmaps, still allow a link."""
-    n, m = F.col(f"{a}n"), F.col(f"{b}n")
-    only = lambda x, y: sum((F.bit_count(F.col(f"{x}s")[i].bitwiseAND(F.bitwise_not(F.col(f"{y}s")[i]))) for i in range(SIG_WORDS)), F.lit(0))
-    most = F.least(n - only(a, b), m - only(b, a))
-    return 100 * most >= percent * (n + m - most)
+def _open(percent: int):
+    """Of (a, b, an, bn, asig, bsig): the pairs whose largest possible overlap still allows a link."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            c = dict(zip(batch.schema.names, batch.columns))
+            an, bn = c["an"].to_numpy(), c["bn"].to_numpy()
+            most = np.zeros(len(an), np.int64)
+            for i, (x, y) in enumerate(zip(c["asig"].to_pylist(), c["bsig"].to_pylist())):
+                size = min(len(x), len(y))
+                x, y = _folded(x, size), _folded(y, size)
+                most[i] = min(an[i] - int(np.bitwise_count(x & ~y).sum()), bn[i] - int(np.bitwise_count(y & ~x).sum()))
+            keep = pa.array((100 + percent) * most >= percent * (an + bn))
+            yield pa.RecordBatch.from_arrays([c[k].filter(keep) for k in ("a", "b", "an", "bn")], ["a", "b", "an", "bn"])
+
+    return run
 
 
 def _verified(docs: DataFrame, pairs: DataFrame, nodes: DataFrame, scratch: Scratch, id_col: str, text_col: str, percent: int) -> DataFrame:
     """The pairs (a, b) of keys whose sets are similar enough."""
-    side = lambda x: nodes.select(F.col("key").alias(x), F.col("n").alias(f"{x}n"), F.col("s").alias(f"{x}s"))
-    left = scratch.keep(pairs.join(side("a"), "a").join(side("b"), "b").where(_may_link("a", "b", percent)).select("a", "b", "an", "bn"), "pairs")
-    wanted = left.select(F.explode(F.array("a", "b")).alias("key")).distinct()
-    whole = scratch.keep(_whole_sets(docs, wanted, id_col, text_col), "sets")
+    side = lambda x: nodes.select(F.col("key").alias(x), F.col("n").alias(f"{x}n"), F.col("sig").alias(f"{x}sig"))
+    left = pairs.join(side("a"), "a").join(side("b"), "b")
+    left = left.where(100 * F.least("an", "bn") >= percent * F.greatest("an", "bn")).select("a", "b", "an", "bn", "asig", "bsig")
+    left = scratch.keep(left.mapInArrow(_open(percent), "a long, b long, an long, bn long"), "pairs")
+    wanted = left.select(F.explode(F.array("a", "b")).alias("key")).distinct().join(nodes.select("key", "mark"), "key")
+    wanted = scratch.keep(wanted, "wanted")
+    whole = scratch.keep(_whole_sets(docs, wanted, id_col, text_col).join(wanted, ["key", "mark"], "left_semi"), "sets")
     both = left.join(whole.select(F.col("key").alias("a"), F.col("tokens").alias("at")), "a").join(whole.select(F.col("key").alias("b"), F.col("tokens").alias("bt")), "b")
     same = F.size(F.array_intersect("at", "bt"))
-    return scratch.keep(both.where(100 * same >= percent * (F.col("an") + F.col("bn") - same)).select("a", "b"), "edges")
+    return scratch.keep(both.where(100 * same >= percent * (F.col("an") + F.col("bn") - same)).select("a", "b").distinct(), "edges")
 
 
 def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
@@ -221,58 +332,88 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     return labels
 
 
-class Tree:
-    """A signature tree over one block: members by size, FAN_OUT to a node, up to one root."""
-
-    def __init__(self, n: np.ndarray, sig: np.ndarray, comp: np.ndarray):
-        self.order = np.lexsort((comp, n))
-        self.levels = [(n[self.order], n[self.order], sig[self.order], sig[self.order], comp[self.order], comp[self.order])]
-        while len(self.levels[-1][0]) > 1:
+class Forest:
+    """Signature trees over many blocks at once, level by level: members by size, FAN_OUT to a node, one root to a block."""
+
+    def __init__(self, block: np.ndarray, n: np.ndarray, sig: np.ndarray, comp: np.ndarray):
+        self.order = np.lexsort((comp, n, block))
+        n, sig, comp, block = n[self.order], sig[self.order], comp[self.order], block[self.order]
+        self.levels = [(n, n, sig, sig, comp, comp)]
+        self.children: list[tuple[np.ndarray, np.ndarray]] = []
+        while True:
+            first = np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]]))
+            if self.children and len(first) == len(block):
+                break
+            rank = np.arange(len(block)) - np.repeat(first, np.diff(np.append(first, len(block))))
+            at = np.flatnonzero(rank % FAN_OUT == 0)
             lo, hi, any_, all_, c0, c1 = self.levels[-1]
-            at = np.arange(0, len(lo), FAN_OUT)
             self.levels.append((np.minimum.reduceat(lo, at), np.maximum.reduceat(hi, at), np.bitwise_or.reduceat(any_, at), np.bitwise_and.reduceat(all_, at), np.minimum.reduceat(c0, at), np.maximum.reduceat(c1, at)))
+            self.children.append((at, np.diff(np.append(at, len(block)))))
+            block = block[at]
 
     def _alive(self, level: int, x: np.ndarray, y: np.ndarray, percent: int) -> np.ndarray:
         lo, hi, any_, all_, c0, c1 = self.levels[level]
+        # 100 * overlap >= percent * (n + m - overlap), first with the sizes alone, then with the bitmaps.
+        ok = ((100 + percent) * np.minimum(hi[x], hi[y]) >= percent * (lo[x] + lo[y])) & ~((c0[x] == c1[x]) & (c0[y] == c1[y]) & (c0[x] == c0[y]))
+        at = np.flatnonzero(ok)
+        x, y = x[at], y[at]
         only = lambda p, q: np.bitwise_count(all_[p] & ~any_[q]).sum(1, dtype=np.int64)
         most = np.minimum(hi[x] - only(x, y), hi[y] - only(y, x))
-        # 100 * overlap >= percent * (n + m - overlap), with the smallest sizes that are possible.
-        open_ = (100 + percent) * most >= percent * (lo[x] + lo[y])
-        return open_ & ~((c0[x] == c1[x]) & (c0[y] == c1[y]) & (c0[x] == c0[y]))
+        ok[at] = (100 + percent) * most >= percent * (lo[x] + lo[y])
+        return ok
 
     def pairs(self, percent: int) -> tuple[np.ndarray, np.ndarray]:
-        """Member pairs that the dual traversal can't exclude. Frontiers are worked off in slices to bound memory."""
-        out = []
-        stack = [(len(self.levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))]
+        """Member pairs of one block that the dual traversal can't exclude. Frontiers are worked off in slices to bound memory."""
+        out = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
+        roots = np.arange(len(self.levels[-1][0]))
+        stack = [(len(self.levels) - 1, roots, roots)]
         while stack:
             level, x, y = stack.pop()
             if len(x) > 65536:
                 stack += [(level, x[:65536], y[:65536]), (level, x[65536:], y[65536:])]
                 continue
-            ok = self._alive(level, x, y, percent) if level else self._alive(0, x, y, percent) & (x != y)
+            ok = self._alive(level, x, y, percent)
             x, y = x[ok], y[ok]
-            if not len(x):
-                continue
             if not level:
                 out.append((self.order[x], self.order[y]))
-                continue
-            size = len(self.levels[level - 1][0])
-            a = (x[:, None, None] * FAN_OUT + np.arange(FAN_OUT)[None, :, None] + np.zeros((1, 1, FAN_OUT), np.int64)).ravel()
-            b = (y[:, None, None] * FAN_OUT + np.arange(FAN_OUT)[None, None, :] + np.zeros((1, FAN_OUT, 1), np.int64)).ravel()
-            keep = (a <= b) & (b < size)
-            stack.append((level - 1, a[keep], b[keep]))
-        if not out:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+            elif len(x):
+                begin, size = self.children[level - 1]
+                each = size[x] * size[y]
+                at = np.repeat(np.arange(len(x)), each)
+                k = np.arange(len(at)) - np.repeat(np.cumsum(each) - each, each)
+                a, b = begin[x[at]] + k // size[y[at]], begin[y[at]] + k % size[y[at]]
+                keep = a < b if level == 1 else a <= b
+                stack.append((level - 1, a[keep], b[keep]))
         return np.concatenate([o[0] for o in out]), np.concatenate([o[1] for o in out])
 
 
 def _traverse(percent: int):
-    def run(frame: pd.DataFrame) -> pd.DataFrame:
-        sig = np.frombuffer(b"".join(frame["sig"]), np.uint64).reshape(len(frame), -1)
-        key = frame["key"].to_numpy()
-        x, y = Tree(frame["n"].to_numpy(), sig, frame["comp"].to_numpy()).pairs(percent)
-        a, b = np.minimum(key[x], key[y]), np.maximum(key[x], key[y])
-        return pd.DataFrame({"a": a, "b": b}).drop_duplicates()
+    """Over rows sorted by block: candidate pairs of keys. A block that a batch cuts is carried over whole."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+
+        def work(t: pa.Table) -> pa.RecordBatch:
+            c = {k: t.column(k).to_numpy() for k in ("g", "i", "j", "key", "n", "comp")}
+            sig = np.stack([_folded(x) for x in t.column("sig").to_pylist()])
+            new = np.concatenate([[False], (np.diff(c["g"]) != 0) | (np.diff(c["i"]) != 0) | (np.diff(c["j"]) != 0)])
+            x, y = Forest(np.cumsum(new), c["n"], sig, c["comp"]).pairs(percent)
+            a, b = np.minimum(c["key"][x], c["key"][y]), np.maximum(c["key"][x], c["key"][y])
+            pairs = np.unique(np.stack([a, b], 1), axis=0)
+            return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+
+        for batch in batches:
+            t = pa.Table.from_batches([batch])
+            t = t if held is None else pa.concat_tables([held, t])
+            g, i, j = (t.column(k).to_numpy() for k in ("g", "i", "j"))
+            cut = np.flatnonzero((np.diff(g) != 0) | (np.diff(i) != 0) | (np.diff(j) != 0))
+            if len(cut):
+                yield work(t.slice(0, int(cut[-1]) + 1))
+                held = t.slice(int(cut[-1]) + 1)
+            else:
+                held = t
+        if held is not None and held.num_rows:
+            yield work(held)
 
     return run
 
@@ -290,7 +431,8 @@ def _blocks(members: DataFrame, nodes: DataFrame, labels: DataFrame, scratch: Sc
     large = rows.where(F.col("c") > MOST_MEMBERS).withColumn("k", chunks).withColumn("own", F.pmod(F.xxhash64("key"), F.col("k")).cast("int"))
     large = large.select(F.col("t").alias("g"), "own", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("o"), "key").select("g", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "key")
     full = small.unionByName(large).join(nodes.select("key", "n", "sig"), "key").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    return full.groupBy("g", "i", "j").applyInPandas(_traverse(percent), "a long, b long").distinct()
+    full = full.select("g", "i", "j", "key", "n", "comp", "sig").repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
+    return full.mapInArrow(_traverse(percent), "a long, b long").distinct()
 
 
 def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
@@ -303,17 +445,36 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percen
     """
     spark = docs.sparkSession
     scratch = Scratch(spark, "neardup")
-    gc = spark.sparkContext._jvm.System.gc  # lets Spark drop the shuffle files of steps that are done
-    frequent = _frequent(docs, id_col, text_col, percent)
-    rows = scratch.keep(describe(docs, frequent, id_col, text_col, percent), "described")
-    gc()
-    longs = F.transform(F.sequence(F.lit(0), F.lit(SIG_WORDS - 1)), lambda i: F.conv(F.hex(F.substring("sig", i * 8 + 1, F.lit(8))), 16, -10).cast("long"))
-    nodes = scratch.keep(rows.where("n > 0").groupBy("key").agg(F.first("n").alias("n"), F.first("sig").alias("sig")).withColumn("s", longs), "nodes")
-
-    # Shingles held by two different keys at least, and their rows.
-    all_ = rows.select("key", F.explode("prefix").alias("t"))
-    shared = scratch.keep(all_.groupBy("t").agg(F.min("key").alias("x"), F.max("key").alias("y")).where("x <> y").select("t"), "shared")
-    shipped = spark.sparkContext.broadcast(_bitmap(shared, "t"))
+    rows = scratch.keep(describe(docs, _frequent(docs, id_col, text_col, percent), id_col, text_col, percent), "described")
+    _settle(spark)
+    mark = F.xxhash64("id")
+    nodes = scratch.keep(rows.where("n > 0").groupBy("key").agg(F.min(F.struct(mark.alias("m"), "n", "sig")).alias("x")).select("key", F.col("x.m").alias("mark"), "x.n", "x.sig"), "nodes")
+    members = _members(rows, scratch)
+    _settle(spark)
+    edges = _verified(docs, _stars(members, nodes), nodes, scratch, id_col, text_col, percent)
+    labels = components(edges, scratch)
+    _settle(spark)
+    more = _verified(docs, _blocks(members, nodes, labels, scratch, percent), nodes, scratch, id_col, text_col, percent)
+    if not more.isEmpty():
+        # Components so far count as stars around their labels.
+        labels = components(labels.select(F.col("key").alias("a"), F.col("comp").alias("b")).unionByName(more), scratch)
+    _settle(spark)
+    own = rows.select("id", "key", "n").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
+    least = own.where("n > 0").groupBy("comp").agg(F.min("id").alias("least"))
+    out = own.join(least, "comp", "left")
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("id")).alias("component_id"))
+
+
+def _settle(spark) -> None:
+    """Lets Spark drop the shuffle files of steps that are done."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def _members(rows: DataFrame, scratch: Scratch) -> DataFrame:
+    """(t, key) of every prefix shingle that several keys hold."""
+    shared = scratch.keep(_shared(rows), "shared")
+    shipped = rows.sparkSession.sparkContext.broadcast(_bitmap(shared, "t"))
 
     def thin(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -322,28 +483,11 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percen
             keep = _in_bitmap(flat, shipped.value)
             yield pa.RecordBatch.from_arrays([pa.array(np.repeat(batch.column(0).to_numpy(), n)[keep]), pa.array(flat[keep].view(np.int64))], ["key", "t"])
 
-    members = scratch.keep(rows.select("key", "prefix").mapInArrow(thin, "key long, t long").join(shared, "t").select("t", "key").distinct(), "members")
-    gc()
+    return scratch.keep(rows.where("n > 0").select("key", "prefix").mapInArrow(thin, "key long, t long").join(shared, "t").select("t", "key").distinct(), "members")
+
+
+def _stars(members: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Pairs (a, b) of every block member with the block's most central one."""
     central = members.groupBy("key").agg(F.count("*").alias("c")).join(nodes.select("key", "n"), "key").select("key", (F.col("c") / F.col("n")).alias("share"))
-    central = scratch.keep(central, "central")
-    edges, labels = None, None
-    for r in range(STAR_ROUNDS):
-        part = members if labels is None else members.join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-        score = F.struct(F.col("share") if r == 0 else F.xxhash64("key", F.lit(r)), "key")
-        # Later rounds take another centre, outside of the largest member's component where there are several.
-        hubs = part.join(central, "key").groupBy("t").agg(F.max(score)["key"].alias("hub"))
-        stars = part.join(hubs, "t").where("key <> hub")
-        if labels is not None:
-            stars = stars.join(labels.select(F.col("key").alias("hub"), F.col("comp").alias("hc")), "hub", "left").where("comp <> coalesce(hc, hub)")
-        stars = stars.select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct()
-        new = _verified(docs, stars, nodes, scratch, id_col, text_col, percent)
-        edges = new if edges is None else edges.unionByName(new)
-        labels = components(edges, scratch)
-        gc()
-    rest = _blocks(members, nodes, labels, scratch, percent)
-    labels = components(edges.unionByName(_verified(docs, rest, nodes, scratch, id_col, text_col, percent)), scratch)
-    gc()
-    own = rows.select("id", "key", "n").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    least = own.where("n > 0").groupBy("comp").agg(F.min("id").alias("least"))
-    out = own.join(least, "comp", "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("id")).alias("component_id"))
+    hubs = members.join(central, "key").groupBy("t").agg(F.max(F.struct("share", "key"))["key"].alias("hub"))
+    return members.join(hubs, "t").where("key <> hub").select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct()
