@@ -36,7 +36,7 @@ def windows(docs: DataFrame, text: str, key: list[str], least: int = LEAST_WORDS
     """key columns, fingerprint m, content h, first and last line number of every window."""
     words = lambda x: F.size(F.filter(F.split(x, " "), lambda y: y != ""))
     lines = F.transform(F.split(F.col(text), "\n", -1), lambda x, p: F.struct(p.alias("p"), words(x).alias("w"), F.xxhash64(x).alias("h")))
-    work = docs.select(*key, F.filter(lines, lambda x: x["w"] > 0).alias("_l")).where(F.size("_l") > 0)
+    work = docs.select(*key, F.filter(lines, lambda x: x["w"] > 0).alias("_l"))
     both = F.flatten(
         F.transform(
             F.sequence(F.lit(1), F.size("_l")),
@@ -48,9 +48,10 @@ def windows(docs: DataFrame, text: str, key: list[str], least: int = LEAST_WORDS
             ),
         )
     )
-    rows = work.withColumn("_w", both).withColumn("_w", F.filter("_w", lambda x: x["s"]["w"] >= least))
+    rows = work.withColumn("_w", F.when(F.size("_l") > 0, both)).withColumn("_w", F.filter("_w", lambda x: x["s"]["w"] >= least))
     rows = rows.withColumn("_w", F.transform("_w", lambda x: F.struct(x["s"]["m"].alias("m"), x["s"]["h"].alias("h"), F.col("_l")[x["a"] - 1]["p"].alias("first"), F.col("_l")[x["b"] - 1]["p"].alias("last"))))
-    return rows.select(*key, F.explode("_w").alias("_w")).select(*key, "_w.*")
+    # An inner explode would have its filter on the array's size pushed down to the texts, where each entry would split them again.
+    return rows.select(*key, F.explode_outer("_w").alias("_w")).where("_w is not null").select(*key, "_w.*")
 
 
 def _alone(line: Column) -> Column:
