@@ -6,8 +6,8 @@
     similarity share a shingle among the first few of each, so sets meet in
     the blocks of those prefix shingles and nowhere else.
 3.  Links inside large groups are found along stars: every block member is
-    held against the block's most central member, the one whose own shingles
-    are shared the most. Blocks whose members are connected by then are done.
+    held against the block's most central member, the one whose prefix is
+    shared by the most others. Blocks whose members are connected by then are done.
 4.  Members of the other blocks go into a signature tree: nodes hold the
     combined token bitmaps and the size range of what is below, and a dual
     traversal from the root drops node pairs whose largest possible overlap
@@ -159,7 +159,8 @@ def _collected(held: list[tuple[int, bytes, bytes]]) -> tuple[np.ndarray, ...]:
     return join(0, 1, np.uint64), join(0, 2, np.int64), join(1, 1, np.uint64), join(1, 2, np.int64)
 
 
-_STRETCH = 500_000
+#: Entries that a task combines before it sends them, and pairs that it remembers to have sent; neither drops anything.
+_STRETCH, _SEEN = 500_000, 500_000
 
 
 def _frequent(docs: DataFrame, id_col: str, text_col: str, percent: int) -> np.ndarray:
@@ -392,6 +393,7 @@ def _traverse(percent: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
+        seen: set[tuple[int, int]] = set()
 
         def work(t: pa.Table) -> pa.RecordBatch:
             c = {k: t.column(k).to_numpy() for k in ("g", "i", "j", "key", "n", "comp")}
@@ -399,8 +401,11 @@ def _traverse(percent: int):
             new = np.concatenate([[False], (np.diff(c["g"]) != 0) | (np.diff(c["i"]) != 0) | (np.diff(c["j"]) != 0)])
             x, y = Forest(np.cumsum(new), c["n"], sig, c["comp"]).pairs(percent)
             a, b = np.minimum(c["key"][x], c["key"][y]), np.maximum(c["key"][x], c["key"][y])
-            pairs = np.unique(np.stack([a, b], 1), axis=0)
-            return pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
+            pairs = [p for p in map(tuple, np.unique(np.stack([a, b], 1), axis=0).tolist()) if p not in seen]
+            if len(seen) > _SEEN:
+                seen.clear()
+            seen.update(pairs)
+            return pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], ["a", "b"])
 
         for batch in batches:
             t = pa.Table.from_batches([batch])
@@ -421,17 +426,18 @@ def _traverse(percent: int):
 def _blocks(members: DataFrame, nodes: DataFrame, labels: DataFrame, scratch: Scratch, percent: int) -> DataFrame:
     """Candidate pairs (a, b) of the blocks (t, key) whose members belong to several components so far."""
     known = members.join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    mixed = known.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("c")).where("x <> y").select("t", "c")
-    rows = scratch.keep(members.join(mixed, "t").select("t", "key", "c"), "mixed")
+    mixed = known.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("c"), F.min("key").alias("mk")).where("x <> y").select("t", "c", "mk")
+    rows = scratch.keep(members.join(mixed, "t").select("t", "key", "c", "mk"), "mixed")
     # Small blocks: those with the same members are one. Their lists are bounded by MOST_MEMBERS.
     small = rows.where(F.col("c") <= MOST_MEMBERS).groupBy("t").agg(F.array_sort(F.collect_list("key")).alias("m")).select("m").distinct()
-    small = small.select(F.xxhash64("m").alias("g"), F.lit(0).alias("i"), F.lit(0).alias("j"), F.explode("m").alias("key"))
+    small = small.select(F.element_at("m", 1).alias("mk"), F.xxhash64("m").alias("g"), F.lit(0).alias("i"), F.lit(0).alias("j"), F.explode("m").alias("key"))
     # Large ones: every pair of chunks is a block of its own.
     chunks = F.ceil(F.col("c") / (MOST_MEMBERS / 2)).cast("int")
     large = rows.where(F.col("c") > MOST_MEMBERS).withColumn("k", chunks).withColumn("own", F.pmod(F.xxhash64("key"), F.col("k")).cast("int"))
-    large = large.select(F.col("t").alias("g"), "own", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("o"), "key").select("g", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "key")
+    large = large.select("mk", F.col("t").alias("g"), "own", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("o"), "key").select("mk", "g", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "key")
     full = small.unionByName(large).join(nodes.select("key", "n", "sig"), "key").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    full = full.select("g", "i", "j", "key", "n", "comp", "sig").repartition("g", "i", "j").sortWithinPartitions("g", "i", "j")
+    # Blocks with the same smallest member are mostly blocks of one group of copies: side by side, their common pairs leave once.
+    full = full.select("mk", "i", "j", "g", "key", "n", "comp", "sig").repartition("mk", "i", "j").sortWithinPartitions("mk", "i", "j", "g")
     return full.mapInArrow(_traverse(percent), "a long, b long").distinct()
 
 
@@ -451,7 +457,8 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percen
     nodes = scratch.keep(rows.where("n > 0").groupBy("key").agg(F.min(F.struct(mark.alias("m"), "n", "sig")).alias("x")).select("key", F.col("x.m").alias("mark"), "x.n", "x.sig"), "nodes")
     members = _members(rows, scratch)
     _settle(spark)
-    edges = _verified(docs, _stars(members, nodes), nodes, scratch, id_col, text_col, percent)
+    support = scratch.keep(_support(members, rows), "support")
+    edges = _verified(docs, _stars(members, support), nodes, scratch, id_col, text_col, percent)
     labels = components(edges, scratch)
     _settle(spark)
     more = _verified(docs, _blocks(members, nodes, labels, scratch, percent), nodes, scratch, id_col, text_col, percent)
@@ -486,8 +493,14 @@ def _members(rows: DataFrame, scratch: Scratch) -> DataFrame:
     return scratch.keep(rows.where("n > 0").select("key", "prefix").mapInArrow(thin, "key long, t long").join(shared, "t").select("t", "key").distinct(), "members")
 
 
-def _stars(members: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs (a, b) of every block member with the block's most central one."""
-    central = members.groupBy("key").agg(F.count("*").alias("c")).join(nodes.select("key", "n"), "key").select("key", (F.col("c") / F.col("n")).alias("share"))
-    hubs = members.join(central, "key").groupBy("t").agg(F.max(F.struct("share", "key"))["key"].alias("hub"))
+def _stars(members: DataFrame, support: DataFrame) -> DataFrame:
+    """Pairs (a, b) of every block member with the one whose prefix is shared the most."""
+    hubs = members.join(support, "key").groupBy("t").agg(F.max(F.struct("support", "key"))["key"].alias("hub"))
     return members.join(hubs, "t").where("key <> hub").select(F.least("key", "hub").alias("a"), F.greatest("key", "hub").alias("b")).distinct()
+
+
+def _support(members: DataFrame, rows: DataFrame) -> DataFrame:
+    """(key, support): how many others hold a set's prefix shingles, on average. A text that others were edited from stands out, as edits bring shingles of their own."""
+    held = members.join(members.groupBy("t").agg(F.count("*").alias("c")), "t").groupBy("key").agg(F.sum("c").alias("c"))
+    sizes = rows.where("n > 0").groupBy("key").agg(F.max(F.size("prefix")).alias("p"))
+    return held.join(sizes, "key").select("key", (F.col("c") / F.col("p")).alias("support"))
