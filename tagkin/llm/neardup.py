@@ -159,8 +159,8 @@ def _collected(held: list[tuple[int, bytes, bytes]]) -> tuple[np.ndarray, ...]:
     return join(0, 1, np.uint64), join(0, 2, np.int64), join(1, 1, np.uint64), join(1, 2, np.int64)
 
 
-#: Entries that a task combines before it sends them, and pairs that it remembers to have sent; neither drops anything.
-_STRETCH, _SEEN = 500_000, 500_000
+#: Entries that a task combines before it sends them.
+_STRETCH = 500_000
 
 
 def _frequent(docs: DataFrame, id_col: str, text_col: str, percent: int) -> np.ndarray:
@@ -389,23 +389,27 @@ class Forest:
 
 
 def _traverse(percent: int):
-    """Over rows sorted by block: candidate pairs of keys. A block that a batch cuts is carried over whole."""
+    """Over rows sorted by block: candidate pairs of keys. A block that a batch cuts is carried over whole.
+
+    A pair passes the traversal in all of its blocks or in none, and leaves in
+    the first of them: where no earlier block of the one is one of the other.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None
-        seen: set[tuple[int, int]] = set()
 
         def work(t: pa.Table) -> pa.RecordBatch:
-            c = {k: t.column(k).to_numpy() for k in ("g", "i", "j", "key", "n", "comp")}
+            c = {k: t.column(k).to_numpy() for k in ("g", "i", "j", "own", "key", "n", "comp")}
             sig = np.stack([_folded(x) for x in t.column("sig").to_pylist()])
             new = np.concatenate([[False], (np.diff(c["g"]) != 0) | (np.diff(c["i"]) != 0) | (np.diff(c["j"]) != 0)])
             x, y = Forest(np.cumsum(new), c["n"], sig, c["comp"]).pairs(percent)
-            a, b = np.minimum(c["key"][x], c["key"][y]), np.maximum(c["key"][x], c["key"][y])
-            pairs = [p for p in map(tuple, np.unique(np.stack([a, b], 1), axis=0).tolist()) if p not in seen]
-            if len(seen) > _SEEN:
-                seen.clear()
-            seen.update(pairs)
-            return pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], ["a", "b"])
+            here = (c["i"][x] == c["j"][x]) | (c["own"][x] != c["own"][y])
+            x, y = x[here], y[here]
+            used = np.unique(np.concatenate([x, y]))
+            earlier = dict(zip(used.tolist(), map(frozenset, t.column("earlier").take(pa.array(used)).to_pylist())))
+            first = np.fromiter((earlier[p].isdisjoint(earlier[q]) for p, q in zip(x.tolist(), y.tolist())), bool, len(x))
+            p, q = c["key"][x[first]], c["key"][y[first]]
+            return pa.RecordBatch.from_arrays([pa.array(np.minimum(p, q)), pa.array(np.maximum(p, q))], ["a", "b"])
 
         for batch in batches:
             t = pa.Table.from_batches([batch])
@@ -424,21 +428,22 @@ def _traverse(percent: int):
 
 
 def _blocks(members: DataFrame, nodes: DataFrame, labels: DataFrame, scratch: Scratch, percent: int) -> DataFrame:
-    """Candidate pairs (a, b) of the blocks (t, key) whose members belong to several components so far."""
+    """Candidate pairs (a, b), each once, of the blocks (t, key) whose members belong to several components so far."""
     known = members.join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    mixed = known.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("c"), F.min("key").alias("mk")).where("x <> y").select("t", "c", "mk")
-    rows = scratch.keep(members.join(mixed, "t").select("t", "key", "c", "mk"), "mixed")
+    mixed = known.groupBy("t").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("c")).where("x <> y").select("t", "c")
+    rows = scratch.keep(members.join(mixed, "t").select("t", "key", "c"), "mixed")
     # Small blocks: those with the same members are one. Their lists are bounded by MOST_MEMBERS.
     small = rows.where(F.col("c") <= MOST_MEMBERS).groupBy("t").agg(F.array_sort(F.collect_list("key")).alias("m")).select("m").distinct()
-    small = small.select(F.element_at("m", 1).alias("mk"), F.xxhash64("m").alias("g"), F.lit(0).alias("i"), F.lit(0).alias("j"), F.explode("m").alias("key"))
-    # Large ones: every pair of chunks is a block of its own.
-    chunks = F.ceil(F.col("c") / (MOST_MEMBERS / 2)).cast("int")
-    large = rows.where(F.col("c") > MOST_MEMBERS).withColumn("k", chunks).withColumn("own", F.pmod(F.xxhash64("key"), F.col("k")).cast("int"))
-    large = large.select("mk", F.col("t").alias("g"), "own", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("o"), "key").select("mk", "g", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "key")
-    full = small.unionByName(large).join(nodes.select("key", "n", "sig"), "key").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    # Blocks with the same smallest member are mostly blocks of one group of copies: side by side, their common pairs leave once.
-    full = full.select("mk", "i", "j", "g", "key", "n", "comp", "sig").repartition("mk", "i", "j").sortWithinPartitions("mk", "i", "j", "g")
-    return full.mapInArrow(_traverse(percent), "a long, b long").distinct()
+    small = small.select(F.xxhash64("m").alias("g"), F.lit(1).alias("k"), F.explode("m").alias("key"))
+    large = rows.where(F.col("c") > MOST_MEMBERS).select(F.col("t").alias("g"), F.ceil(F.col("c") / (MOST_MEMBERS / 2)).cast("int").alias("k"), "key")
+    # Of each key the blocks in order, as many as its prefix has shingles at most; every row takes the blocks before its own along.
+    own = small.unionByName(large).groupBy("key").agg(F.array_sort(F.collect_list(F.struct("g", "k"))).alias("all"))
+    own = own.join(nodes.select("key", "n", "sig"), "key").join(labels, "key", "left").select("key", "n", F.coalesce("comp", "key").alias("comp"), "sig", "all", F.posexplode("all").alias("at", "it"))
+    own = own.select(F.col("it.g").alias("g"), F.col("it.k").alias("k"), "key", "n", "comp", "sig", F.slice(F.col("all.g"), F.lit(1), F.col("at")).alias("earlier"))
+    # Of large blocks, every pair of chunks is a block of its own.
+    own = own.withColumn("own", F.pmod(F.xxhash64("key"), F.col("k")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("k") - 1)))
+    full = own.select("g", F.least("own", "o").alias("i"), F.greatest("own", "o").alias("j"), "own", "key", "n", "comp", "sig", "earlier")
+    return full.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(_traverse(percent), "a long, b long")
 
 
 def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = PERCENT) -> DataFrame:
