@@ -133,6 +133,34 @@ def test_neardup(spark, sf):
         neardup.LEAST_FREQUENT, neardup.MOST_MEMBERS = old
 
 
+def test_neardup_pairs_leave_once(spark):
+    r = np.random.default_rng(7)
+    base = [f"w{i}" for i in range(90)]
+    texts = {}
+    for i in range(60):
+        words = list(base)
+        for at in r.choice(90, int(r.integers(1, 6)), replace=False):
+            words[at] = f"z{i}x{at}"
+        texts[i] = " ".join(words)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    sets = {d: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for d, w in ((d, t.split()) for d, t in texts.items())}
+    links = {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])}
+    scratch = neardup.Scratch(spark, "once")
+    old = neardup.MOST_MEMBERS
+    try:
+        for neardup.MOST_MEMBERS in (2048, 8):
+            rows = neardup.describe(docs, np.zeros(0, np.uint64), "doc_id", "text", 80)
+            ids = {r["key"]: r["id"] for r in rows.collect()}
+            nodes = rows.select("key", "n", "sig").distinct()
+            members = neardup._members(rows, scratch)
+            none = spark.createDataFrame([], "key long, comp long")
+            pairs = [tuple(sorted((ids[p["a"]], ids[p["b"]]))) for p in neardup._blocks(members, nodes, none, scratch, 80).collect()]
+            assert len(pairs) == len(set(pairs))
+            assert links and links <= set(pairs)
+    finally:
+        neardup.MOST_MEMBERS = old
+
+
 def test_forest_is_exact():
     r = np.random.default_rng(4)
     base = [np.unique(r.integers(0, 1 << 63, 80, dtype=np.uint64)) for _ in range(6)]
