@@ -251,17 +251,43 @@ def prune_equals_plain(spark, d):
     return out
 
 
+def _calls_by_class(spark: SparkSession, d: str) -> DataFrame:
+    """Counters of the pruned cascade clustering with the provider's class, each a second time under Total. Written: one clustering, however often read."""
+    s = _planted(spark, d)
+    kind = s.groupBy("provider").agg(F.max(F.when(F.col("kind") == "parking", "SPAM").otherwise("ISP")).alias("class"))
+    calls = Written(spark, "calls").keep(kcenter.furthest_first_pruned(s, K, "capped", "sound", counters=True).join(kind, "provider"))
+    return calls.withColumn("class", F.explode(F.array("class", F.lit("Total"))))
+
+
 @query()
 def tier_counts_by_class(spark, d):
     """Calls of the cascade inside the clustering, by class of provider and in all."""
-    s = _planted(spark, d)
-    kind = s.groupBy("provider").agg(F.max(F.when(F.col("kind") == "parking", "SPAM").otherwise("ISP")).alias("class"))
-    calls = kcenter.furthest_first_pruned(s, K, "capped", "sound", counters=True).join(kind, "provider")
-    every = calls.unionByName(calls.withColumn("class", F.lit("Total")))
+    every = _calls_by_class(spark, d)
     out = measures.tier_shares(every, ["class"]).join(every.groupBy("class").agg(F.sum("cells").alias("cells"), F.sum("executed_calls").alias("executed"), F.sum("skipped").alias("skipped")), "class")
     return out.select("class", _r("pct_r"), _r("pct_f"), _r("pct_d"), "calls", "executed", "cells", "skipped")
 
 
+@query()
+def pruning_gain(spark, d):
+    """Calls of plain and pruned clustering by provider, and the pages that the triangle bound skips."""
+    s = _planted(spark, d)
+    gain = measures.pruning_gain(kcenter.furthest_first(s, K, counters=True), kcenter.furthest_first_pruned(s, K, counters=True))
+    return gain.select("provider", "plain_calls", "pruned_calls", "skipped", _r("ratio"))
+
+
+@query()
+def clustering_time(spark, d):
+    """Milliseconds of the providers' clusterings added up, by class and in all. A measurement: it differs from run to run."""
+    every = _calls_by_class(spark, d)
+    return every.groupBy("class").agg(F.sum("elapsed_ms").alias("elapsed_ms"), F.sum("logical_calls").alias("calls"), F.countDistinct("provider").alias("providers"))
+
+
+@query()
+def approximation_ratio(spark, d):
+    """Radius of furthest-first against the best possible one, for hosts with a dozen skeletons at most; 2 is the bound."""
+    return kcenter.approximation(_store(spark, d), 3).select("provider", "items", _r("radius"), _r("best"), _r("ratio"))
+
+
 @query()
 def kcenter_vectors(spark, d):
     """Furthest-first in another metric space: clusters of unit vectors and their purity by label."""

@@ -16,6 +16,7 @@ and one partial aggregation for the farthest page of every provider.
 from __future__ import annotations
 
 import itertools
+import time
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -28,7 +29,7 @@ from tagkin.plans.cascade import DELTA
 
 MAX_GROUP_ROWS = 50_000
 MEMBERS = "provider string, cluster int, center_id long, page_id long, dist double, tier string"
-COUNTERS = "provider string, tier string, logical_calls long, executed_calls long, cells long, skipped long"
+COUNTERS = "provider string, tier string, logical_calls long, executed_calls long, cells long, skipped long, elapsed_ms long"
 
 
 class Pages:
@@ -128,16 +129,18 @@ def _local(frame: pd.DataFrame, k: int, kind: str, prune: str | None, delta: flo
     first = np.full(len(slot), -1)
     first[back[::-1]] = np.arange(len(tok))[::-1]
     pages = Pages([tok[i] for i in first], frame["n"].to_numpy()[first], [np.asarray(frame["bins"].iloc[i]) for i in first], kind, delta, np.bincount(back, minlength=len(slot)))
+    began = time.perf_counter()
     got = furthest_first_local(len(first), k, pages, prune, delta if kind == "capped" else float("inf"))
+    took = round(1000 * (time.perf_counter() - began))
     ids = frame["page_id"].to_numpy()
     provider = frame["provider"].iloc[0]
     members = pd.DataFrame({"provider": provider, "cluster": got.owner[back], "center_id": ids[first][np.array(got.centers)][got.owner[back]], "page_id": ids, "dist": got.dist[back], "tier": [got.tier[b] for b in back]})
-    counters = pd.DataFrame([(provider, t, *c, got.skipped if t == "D" else 0) for t, c in pages.calls.items()], columns=[x.split()[0] for x in COUNTERS.split(", ")])
+    counters = pd.DataFrame([(provider, t, *c, *((got.skipped, took) if t == "D" else (0, 0))) for t, c in pages.calls.items()], columns=[x.split()[0] for x in COUNTERS.split(", ")])
     return members, counters, got
 
 
 def furthest_first(store: DataFrame, k: int, dist: str = "D", prune: str | None = None, delta: float = DELTA, collapse: bool = True, max_group_rows: int = MAX_GROUP_ROWS, counters: bool = False) -> DataFrame:
-    """Members of every provider's clusters, or with ``counters`` the calls by tier.
+    """Members of every provider's clusters, or with ``counters`` the calls by tier (pages skipped and time taken stand with D).
 
     ``dist``: D, F, R or capped; ``prune``: None, "paper" or "sound". Providers
     beyond ``max_group_rows`` are clustered in distributed rounds (members only).
@@ -271,3 +274,20 @@ def exact_small(n: int, k: int, dist: Callable[[int, int], float]) -> float:
     """The smallest radius of any k centres, by trying them all. For a dozen items."""
     table = np.array([[dist(i, j) for j in range(n)] for i in range(n)])
     return min(float(table[:, list(c)].min(1).max()) for c in itertools.combinations(range(n), min(k, n)))
+
+
+def approximation(store: DataFrame, k: int, dist: str = "D", most: int = 12) -> DataFrame:
+    """(provider, items, radius, best, ratio) of the providers with up to ``most`` different skeletons: furthest-first against the optimum. ratio is null where best is 0."""
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        columns = ["provider", "items", "radius", "best", "ratio"]
+        frame = frame.sort_values("page_id", kind="stable")
+        frame = frame[~frame["tok"].map(tuple).duplicated()]
+        if len(frame) > most:
+            return pd.DataFrame(columns=columns)
+        pages = Pages([tuple(t) for t in frame["tok"]], frame["n"].to_numpy(), [np.asarray(b) for b in frame["bins"]], dist)
+        radius = furthest_first_local(len(frame), k, pages).radii[-1]
+        best = exact_small(len(frame), k, lambda i, j: pages(i, j)[0])
+        return pd.DataFrame([(frame["provider"].iloc[0], len(frame), radius, best, radius / best if best else None)], columns=columns)
+
+    return store.select("provider", "page_id", "tok", "n", "bins").groupBy("provider").applyInPandas(run, "provider string, items long, radius double, best double, ratio double")

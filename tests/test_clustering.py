@@ -120,3 +120,15 @@ def test_separation_at_scale(spark):
 def test_redirects(spark):
     df = spark.createDataFrame([(1, '<meta http-equiv="refresh" content="0; url=http://Park.example/x">'), (2, "<script>window.location.href = 'https://b.example/'</script>"), (3, "<p>"), (4, None)], "page_id long, html string")
     assert {r["page_id"]: r["target_host"] for r in classify.redirects(df).collect()} == {1: "park.example", 2: "b.example"}
+
+
+def test_measures_of_the_clustering(spark, sf):
+    from tagkin import catalog
+
+    q = catalog.queries()
+    ratio = q["approximation_ratio"](spark, sf).toPandas()
+    assert len(ratio) and (ratio["radius"] <= 2 * ratio["best"] + 1e-6).all() and (ratio["radius"] >= ratio["best"] - 1e-6).all()
+    gain = q["pruning_gain"](spark, sf).toPandas()
+    assert len(gain) == len(set(gain["provider"])) and (gain["skipped"] >= 0).all()
+    spent = q["clustering_time"](spark, sf).toPandas().set_index("class")
+    assert spent.loc["Total", "elapsed_ms"] == spent.drop("Total")["elapsed_ms"].sum() and spent.loc["Total", "calls"] == spent.drop("Total")["calls"].sum()
