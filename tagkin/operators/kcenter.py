@@ -25,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tagkin.functions.distance import masks, score_with
+from tagkin.functions.tokens import dedupe
 from tagkin.plans.cascade import DELTA
 
 MAX_GROUP_ROWS = 50_000
@@ -143,16 +144,19 @@ def furthest_first(store: DataFrame, k: int, dist: str = "D", prune: str | None
     """Members of every provider's clusters, or with ``counters`` the calls by tier (pages skipped and time taken stand with D).
 
     ``dist``: D, F, R or capped; ``prune``: None, "paper" or "sound". Providers
-    beyond ``max_group_rows`` are clustered in distributed rounds (members only).
+    beyond ``max_group_rows`` are clustered in distributed rounds, which count
+    the same calls; their time is that of all tasks added up.
     """
     sizes = store.groupBy("provider").agg(F.count("*").alias("c")).where(F.col("c") > max_group_rows).select("provider")
     giants = not sizes.isEmpty()
     small = store.join(sizes, "provider", "left_anti") if giants else store
     small = small.select("provider", "page_id", "tok", "n", "bins")
+    large = store.join(sizes, "provider", "left_semi") if giants else None
     if counters:
-        return small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse)[1], COUNTERS)
+        out = small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse)[1], COUNTERS)
+        return out.unionByName(rounds(dedupe(large) if collapse else large, k, dist, prune, delta, counters=True)) if giants else out
     out = small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse)[0], MEMBERS)
-    return out.unionByName(rounds(store.join(sizes, "provider", "left_semi"), k, dist, prune, delta)) if giants else out
+    return out.unionByName(rounds(large, k, dist, prune, delta)) if giants else out
 
 
 def furthest_first_pruned(store: DataFrame, k: int, dist: str = "D", prune: str = "paper", delta: float = DELTA, **more) -> DataFrame:
@@ -171,60 +175,85 @@ def centers(store: DataFrame, k: int, dist: str = "D", prune: str | None = None,
     return store.select("provider", "page_id", "tok", "n", "bins").groupBy("provider").applyInPandas(run, "provider string, rank int, center_id long, radius double")
 
 
-def rounds(store: DataFrame, k: int, dist: str = "D", prune: str | None = None, delta: float = DELTA) -> DataFrame:
+def rounds(store: DataFrame, k: int, dist: str = "D", prune: str | None = None, delta: float = DELTA, counters: bool = False) -> DataFrame:
     """The same clustering for providers of any size: one pass over the state and one argmax per centre, all providers at once.
 
     The state is written between rounds, so that lost executors cost one
     round at most; the driver sees one row per provider and round, and
-    broadcasts those.
+    broadcasts those. Every page carries its own calls so far, so that tasks
+    run twice count once; ``counters`` sums them. A column ``weight`` of
+    ``store`` says how many pages a row stands for.
     """
     from tagkin.plans.state import Written
 
     spark = store.sparkSession
     kept = Written(spark, "rounds")
-    fields = "provider string, page_id long, tok array<string>, n int, bins array<int>, cluster int, center_id long, dist double, tier string"
-    state = store.select("provider", "page_id", "tok", "n", "bins").withColumns({"cluster": F.lit(-1), "center_id": F.lit(-1).cast("long"), "dist": F.lit(float("inf")), "tier": F.lit("D")})
+    counted = ["called_r", "called_f", "called_d", "cells", "skipped"]
+    fields = "provider string, page_id long, tok array<string>, n int, bins array<int>, weight long, cluster int, center_id long, dist double, tier string, " + ", ".join(f"{c} long" for c in counted) + ", spent_ms double"
+    weight = F.col("weight") if "weight" in store.columns else F.lit(1)
+    state = store.select("provider", "page_id", "tok", "n", "bins", weight.cast("long").alias("weight")).withColumns({"cluster": F.lit(-1), "center_id": F.lit(-1).cast("long"), "dist": F.lit(float("inf")), "tier": F.lit("D"), **{c: F.lit(0).cast("long") for c in counted}, "spent_ms": F.lit(0.0)})
     chosen: dict[str, list] = {}
+    between: dict[str, dict] = {}  # calls from one centre to another, by provider and tier
     for r in range(k):
         if r == 0:
-            heads = state.groupBy("provider").agg(F.min_by(F.struct("page_id", "tok", "n", "bins"), "page_id").alias("h"))
+            heads = state.groupBy("provider").agg(F.min_by(F.struct("page_id", "tok", "n", "bins", "weight"), "page_id").alias("h"))
         else:
-            heads = state.groupBy("provider").agg(F.max_by(F.struct("page_id", "tok", "n", "bins"), F.struct("dist", -F.col("page_id"))).alias("h"), F.max("dist").alias("most")).where("most > 0")
+            heads = state.groupBy("provider").agg(F.max_by(F.struct("page_id", "tok", "n", "bins", "weight"), F.struct("dist", -F.col("page_id"))).alias("h"), F.max("dist").alias("most")).where("most > 0")
         new = {row["provider"]: row["h"] for row in heads.collect()}
         if not new:
             break
         gaps: dict[str, list[float]] = {}
         for p, h in new.items():
             old = chosen.setdefault(p, [])
-            pages = Pages([tuple(x["tok"]) for x in [*old, h]], np.array([x["n"] for x in [*old, h]]), [np.asarray(x["bins"]) for x in [*old, h]], dist, delta)
-            gaps[p] = [pages(i, len(old))[0] for i in range(len(old))]
+            pages = Pages([tuple(x["tok"]) for x in [*old, h]], np.array([x["n"] for x in [*old, h]]), [np.asarray(x["bins"]) for x in [*old, h]], dist, delta, np.array([x["weight"] for x in [*old, h]]))
+            began = time.perf_counter()
+            gaps[p] = [pages(i, len(old))[0] for i in range(len(old))] if prune else []
+            total = between.setdefault(p, {"ms": 0.0, **{t: [0, 0, 0] for t in "RFD"}})
+            total["ms"] += 1000 * (time.perf_counter() - began)
+            for t, c in pages.calls.items():
+                total[t] = [x + y for x, y in zip(total[t], c)]
             old.append(h)
         shipped = spark.sparkContext.broadcast({p: (len(chosen[p]) - 1, h["page_id"], tuple(h["tok"]), h["n"], np.asarray(h["bins"]), gaps[p]) for p, h in new.items()})
 
         def move(frames: Iterator[pd.DataFrame], shipped=shipped) -> Iterator[pd.DataFrame]:
             for f in frames:
                 cluster, center, far, tier = f["cluster"].to_numpy().copy(), f["center_id"].to_numpy().copy(), f["dist"].to_numpy().copy(), f["tier"].to_numpy().copy()
+                count, spent, ids = {c: f[c].to_numpy().copy() for c in counted}, f["spent_ms"].to_numpy().copy(), f["page_id"].to_numpy()
                 for p, at in f.groupby("provider").indices.items():
                     if p not in shipped.value:
                         continue
                     number, page, tok, n, bins, gap = shipped.value[p]
+                    began, spot = time.perf_counter(), at[0]
+                    own = at[ids[at] == page]
+                    # Centres are neither called nor skipped.
+                    at = at[(ids[at] != page) & (ids[at] != center[at])]
                     if prune and number:
                         half = np.array(gap)[cluster[at]] / 2
-                        at = at[far[at] > (half if prune == "paper" or dist != "capped" else np.minimum(half, delta))]
+                        reached = far[at] > (half if prune == "paper" or dist != "capped" else np.minimum(half, delta))
+                        count["skipped"][at[~reached]] += 1
+                        at = at[reached]
+                    cluster[own], center[own], far[own], tier[own] = number, page, 0.0, "D"
                     pages = Pages([tok, *(tuple(f["tok"].iloc[i]) for i in at)], np.array([n, *f["n"].to_numpy()[at]]), [bins, *(np.asarray(f["bins"].iloc[i]) for i in at)], dist, delta)
                     for x, i in enumerate(at, 1):
-                        if f["page_id"].iloc[i] == page:
-                            v, t = 0.0, "D"
-                        elif far[i] == 0:
+                        if not counters and far[i] == 0:
                             continue
-                        else:
-                            v, t = pages(x, 0)
+                        before = pages.calls["D"][2]
+                        v, t = pages(x, 0)
+                        count[f"called_{t.lower()}"][i] += 1
+                        count["cells"][i] += pages.calls["D"][2] - before
                         if v < far[i]:
                             cluster[i], center[i], far[i], tier[i] = number, page, v, t
-                yield f.assign(cluster=cluster, center_id=center, dist=far, tier=tier)
+                    spent[spot] += 1000 * (time.perf_counter() - began)
+                yield f.assign(cluster=cluster, center_id=center, dist=far, tier=tier, **count, spent_ms=spent)
 
         state = kept.keep(state.mapInPandas(move, fields))
-    return state.select("provider", "cluster", "center_id", "page_id", "dist", "tier")
+    if not counters:
+        return state.select("provider", "cluster", "center_id", "page_id", "dist", "tier")
+    calls = state.groupBy("provider").agg(*(F.sum(c).alias(c) for c in counted), *(F.sum(F.col(f"called_{t}") * F.col("weight")).alias(f"weighted_{t}") for t in "rfd"), F.sum("spent_ms").alias("spent_ms"))
+    by_tier = F.explode(F.array(*(F.struct(F.lit(t).alias("tier"), F.col(f"weighted_{t.lower()}").alias("logical_calls"), F.col(f"called_{t.lower()}").alias("executed_calls"), *((F.col(c) if t == "D" else F.lit(0).cast(kind)).alias(c) for c, kind in (("cells", "long"), ("skipped", "long"), ("spent_ms", "double")))) for t in "RFD")))
+    gap = spark.createDataFrame([(p, t, *x[t], 0, x["ms"] if t == "D" else 0.0) for p, x in between.items() for t in "RFD"], "provider string, tier string, logical_calls long, executed_calls long, cells long, skipped long, spent_ms double")
+    total = calls.select("provider", by_tier.alias("x")).select("provider", "x.*").unionByName(gap).groupBy("provider", "tier")
+    return total.agg(*(F.sum(c).alias(c) for c in ("logical_calls", "executed_calls", "cells", "skipped")), F.round(F.sum("spent_ms")).cast("long").alias("elapsed_ms"))
 
 
 def coreset(store: DataFrame, k: int, dist: str = "D", delta: float = DELTA, parts: int | None = None) -> DataFrame:

@@ -2,6 +2,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from tagkin import catalog
 from tagkin.operators import classify, homogeneity, kcenter, labeling, measures
@@ -72,6 +73,18 @@ def test_rounds_equal_local(spark, sf):
     assert mixed.count() == s.count()
 
 
+def test_rounds_count_like_local(spark, sf):
+    """The size of a provider decides where it is clustered, not what is counted."""
+    s = catalog._planted(spark, sf).select("provider", "page_id", "tok", "n", "bins")
+    extra = s.where("provider in ('0', '2')").withColumn("page_id", F.col("page_id") + 1000)
+    s = s.unionByName(extra)
+    key = ["provider", "tier", "logical_calls", "executed_calls", "cells", "skipped"]
+    for dist, rule, collapse in (("capped", "sound", True), ("F", None, False)):
+        got = [{tuple(r) for r in kcenter.furthest_first(s, 4, dist, rule, collapse=collapse, max_group_rows=m, counters=True).select(*key).collect()} for m in (50_000, 8)]
+        assert got[0] == got[1] and len(got[0]) == 3 * s.select("provider").distinct().count()
+        assert sum(x[3] for x in got[0])
+
+
 def test_coreset(spark, sf):
     s = catalog._store(spark, sf, "suffix")
     exact = {r["provider"]: r["radius"] for r in kcenter.centers(s, 4).where("rank = 3").collect()}
