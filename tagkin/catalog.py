@@ -201,9 +201,17 @@ def member_rank(spark, d):
     return m.select("provider", "page_id", "dist", F.row_number().over(w).alias("rank"), F.round(F.percent_rank().over(w), 6).alias("percent_rank"))
 
 
-@query(O.EVENT_SEQ)
+@query()
 def event_seq_distance(spark, d):
-    """Alignment of the first 30 event types of users 1 to 25, pair by pair: tag-like sequences that are no pages."""
+    """Alignment of all users' whole sequences of event types, pair by pair: tag-like sequences that are no pages. As many rows as pairs of users."""
+    e = table(spark, d, "events").groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))).alias("e"))
+    p = cascade.scores_of_all(e.select("user_id", F.transform("e", lambda x: x["event_type"]).alias("tok")), "user_id")
+    return p.select("u", "v", "lcs", F.round(D.d_struct(F.col("lcs"), F.col("na"), F.col("nb")), 6).alias("d"))
+
+
+@query(O.EVENT_SEQ)
+def event_seq_distance_first30(spark, d):
+    """The part of event_seq_distance that SQL can fold: alignment of the first 30 event types of users 1 to 25, pair by pair: tag-like sequences that are no pages."""
     first = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
     e = table(spark, d, "events").select("user_id", "ts", "event_id", "event_type").where("user_id <= 25").withColumn("x", first).where("x <= 30")
     s = e.groupBy("user_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("x", "event_type"))), lambda v: v["event_type"]).alias("tok"))

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -23,6 +24,33 @@ def pairs_within(store: DataFrame, key: str = "provider") -> DataFrame:
     return side("i", "a").join(side("j", "b"), key).where("i < j")
 
 
+def scores_of_all(sequences: DataFrame, id_col: str, per_block: int = 128) -> DataFrame:
+    """(u, v, na, nb, lcs) of all pairs u < v of (id, tok); rows without id pair with nothing.
+
+    Ids are dealt into blocks of about ``per_block`` and every two blocks meet
+    in one task, so that a sequence travels once per block, not once per pair.
+    """
+    known = sequences.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), "tok")
+    blocks = max(1, math.ceil(known.count() / per_block))
+    dealt = known.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    dealt = dealt.withColumns({"x": F.least("block", "other"), "y": F.greatest("block", "other")})
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        x, y = frame["x"].iloc[0], frame["y"].iloc[0]
+        items = lambda b: [(i, tuple(t)) for i, t, at in zip(frame["id"], frame["tok"], frame["block"]) if at == b]
+        left, rows = items(x), []
+        right = left if x == y else items(y)
+        for i, a in left:
+            mask = D.masks(a)
+            for j, b in right:
+                if x != y or i < j:
+                    score = D.score_with(mask, len(a), b)
+                    rows.append((i, j, len(a), len(b), score) if i < j else (j, i, len(b), len(a), score))
+        return pd.DataFrame(rows, columns=["u", "v", "na", "nb", "lcs"])
+
+    return dealt.groupBy("x", "y").applyInPandas(run, "u long, v long, na int, nb int, lcs int")
+
+
 def with_bounds(pairs: DataFrame) -> DataFrame:
     """Adds r and f."""
     c = F.col

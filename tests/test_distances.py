@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from tagkin import catalog
 from tagkin.functions import distance as D
 from tagkin.functions import tokens as T
 from tagkin.functions.fingerprint import length_bins
@@ -119,3 +120,16 @@ def test_plan_has_no_python_for_bounds(spark, sf):
 
     plan = queries()["pair_f"](spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Pandas" not in plan
+
+
+def test_event_sequences_are_whole(spark, sf):
+    """All users, all of their events, in blocks of any size."""
+    events = spark.read.parquet(f"{sf}/events.parquet").toPandas().sort_values(["ts", "event_id"])
+    seq = events.groupby("user_id")["event_type"].agg(list).to_dict()
+
+    want = {(u, v): full_matrix(seq[u], seq[v]) for u in seq for v in seq if u < v}
+    got = catalog.queries()["event_seq_distance"](spark, sf).collect()
+    assert len(got) == len(want) and {(r["u"], r["v"]): r["lcs"] for r in got} == want
+    assert all(abs(r["d"] - (1 - r["lcs"] / max(len(seq[r["u"]]), len(seq[r["v"]])))) < 1e-6 for r in got)
+    store = spark.createDataFrame([(u, t) for u, t in seq.items()], "user_id long, tok array<string>")
+    assert {(r["u"], r["v"]): r["lcs"] for r in cascade.scores_of_all(store, "user_id", 4).collect()} == want
