@@ -499,9 +499,9 @@ def lsh_clusters(spark, d):
 
 @query()
 def label_rounds(spark, d):
-    """The log of the labelling rounds over one provider kind's pages, with the planted truth as voter."""
-    s = _planted(spark, d).where("provider in ('0', '3')").drop("provider")
-    log = labeling.propagate(s, lambda p: F.col("truth"), seeds_per_round=24, max_rounds=4)[1]
+    """The log of the labelling rounds over the whole planted pool until no page is left, with the planted truth as voter and an eighth of the pool as seeds, 24 at least."""
+    s = _planted(spark, d).drop("provider")
+    log = labeling.propagate(s, lambda p: F.col("truth"), seeds_per_round=24, max_rounds=None, seeds_share=0.125)[1]
     return spark.createDataFrame([(r["round"], r["votes"], r["labelled"], r["remaining"]) for r in log], "round int, votes int, labelled int, remaining int")
 
 

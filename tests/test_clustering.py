@@ -122,6 +122,12 @@ def test_labelling(spark, sf):
     assert sum(r["votes"] for r in log) <= 3 * s.count()
 
 
+def test_label_rounds_empty_the_pool(spark, sf):
+    log = sorted(catalog.queries()["label_rounds"](spark, sf).collect())
+    assert log[0]["labelled"] + log[0]["remaining"] == sum(r["labelled"] for r in log) == planted.pages(spark, sf).count()
+    assert log[-1]["remaining"] == 0 and [r["round"] for r in log] == list(range(1, len(log) + 1))
+
+
 def test_separation_at_scale(spark):
     s = catalog._planted(spark, "/root/testdata/sf0.1").where("provider in ('0', '5', '2', '4', '1')")
     r = {x["provider"]: x["radius"] for x in homogeneity.weighted_radius(kcenter.furthest_first_pruned(s, 16)).collect()}
