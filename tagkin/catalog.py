@@ -144,15 +144,11 @@ def bound_check(spark, d):
 
 @query()
 def metric_axiom_check(spark, d):
-    """Identity, symmetry and triangle of R, F, D and the capped value over all pages of the smaller of tables; the capped one breaks the triangle."""
-    s = _store(spark, d).where("page_id < 120")
-    side = lambda i, x: s.select(F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
-    every = Written(spark, "axioms").keep(cascade.d_capped(cascade.with_struct(cascade.with_bounds(side("i", "a").crossJoin(side("j", "b")))), DELTA).select("i", "j", "r", "f", "d", "capped"))
-    out = None
-    for name in ("r", "f", "d", "capped"):
-        one = checks.metric_axioms(every.withColumn("dist", F.col(name))).withColumn("distance", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Identity, symmetry and triangle of R, F, D and the capped value over all distinct skeletons of each host, where the clustering measures; the capped one breaks the triangle."""
+    s = T.dedupe(_store(spark, d))
+    side = lambda i, x: s.select("provider", F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
+    every = cascade.d_capped(cascade.with_struct(cascade.with_bounds(side("i", "a").join(side("j", "b"), "provider"))), DELTA)
+    return checks.metric_axioms_within(every, ["r", "f", "d", "capped"]).select("identity", "symmetry", "triangle", "distance")
 
 
 @query(O.TIER_SHARES)

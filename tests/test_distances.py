@@ -133,3 +133,25 @@ def test_event_sequences_are_whole(spark, sf):
     assert all(abs(r["d"] - (1 - r["lcs"] / max(len(seq[r["u"]]), len(seq[r["v"]])))) < 1e-6 for r in got)
     store = spark.createDataFrame([(u, t) for u, t in seq.items()], "user_id long, tok array<string>")
     assert {(r["u"], r["v"]): r["lcs"] for r in cascade.scores_of_all(store, "user_id", 4).collect()} == want
+
+
+def test_axioms_are_checked_for_every_page(spark, tmp_path):
+    """Pages of any id, each skeleton once, host by host."""
+    tags = lambda *t: "".join(f"<{x}>" for x in t)
+    html = {"a": tags(*"abcdefgh"), "b": tags(*"abcdefg"), "c": tags(*"abcdef"), "d": tags(*"abcde"), "e": tags(*"hgfedcba"), "g": tags(*"aaaabbbb")}
+    rows = [(1000 + 10 * h + i, f"http://h{h}.example/{i}", t) for h in range(2) for i, t in enumerate([*html.values(), html["a"]])]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    seq = {k: v.strip("<>").split("><") for k, v in html.items()}
+    want = {}
+    for kind in ("r", "f", "d", "capped"):
+
+        def dist(p, q, kind=kind):
+            a, b = seq[p], seq[q]
+            most = max(len(a), len(b))
+            r, f, d = 1 - min(len(a), len(b)) / most, 1 - min(len(a), len(b)) / most, 1 - full_matrix(a, b) / most  # one-letter tags fill one bin
+            return {"r": r, "f": f, "d": d, "capped": r if r > catalog.DELTA else f if f > catalog.DELTA else d}[kind]
+
+        want[kind] = 2 * sum(dist(p, q) > dist(p, o) + dist(o, q) + 1e-12 for p in seq for o in seq for q in seq)
+    got = {r["distance"]: r for r in catalog.queries()["metric_axiom_check"](spark, str(tmp_path)).collect()}
+    assert {k: r["triangle"] for k, r in got.items()} == want and want["capped"] > 0 == want["d"]
+    assert all(r["identity"] == r["symmetry"] == 0 for r in got.values())
