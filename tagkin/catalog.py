@@ -422,11 +422,19 @@ def published_metrics_check(spark, d):
 
 
 @query(O.ERROR_ANATOMY)
-def error_anatomy(spark, d):
+def error_anatomy_one_center(spark, d):
+    """The cheap form that SQL covers: one centre and the fingerprint distance, so one verdict for all pages of a provider."""
     s = _planted(spark, d)
     return measures.error_anatomy(_scored(s, _one_center(s)))
 
 
+@query()
+def error_anatomy(spark, d):
+    """Wrong verdicts of the structural clustering at k = 16."""
+    s = _planted(spark, d)
+    return measures.error_anatomy(_scored(s, kcenter.furthest_first_pruned(s, K)))
+
+
 @query()
 def delta_sensitivity(spark, d):
     """Verdicts that change when the cascade stops at other distances, against the full distance."""
@@ -450,8 +458,16 @@ def radius_choice(spark, d):
     return spark.createDataFrame([(got["k"], round(got["delta"], 6))], "k int, delta double")
 
 
-@query(O.BLOCKLIST)
+@query()
 def blocklist(spark, d):
+    """Providers with mostly spam verdicts of the structural clustering at k = 16; mixed where some of their pages are not."""
+    p = classify.providers(classify.verdicts(kcenter.furthest_first_pruned(_planted(spark, d), K)))
+    return classify.blocklist(p).select("provider", _r("spam_share"), "mixed")
+
+
+@query(O.BLOCKLIST)
+def blocklist_one_center(spark, d):
+    """The cheap form that SQL covers: one centre and the fingerprint distance, so never mixed."""
     p = classify.providers(classify.verdicts(_one_center(_planted(spark, d))))
     return classify.blocklist(p).select("provider", _r("spam_share"), "mixed")
 

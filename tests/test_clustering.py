@@ -151,3 +151,41 @@ def test_measures_of_the_clustering(spark, sf):
     assert len(gain) == len(set(gain["provider"])) and (gain["skipped"] >= 0).all()
     spent = q["clustering_time"](spark, sf).toPandas().set_index("class")
     assert spent.loc["Total", "elapsed_ms"] == spent.drop("Total")["elapsed_ms"].sum() and spent.loc["Total", "calls"] == spent.drop("Total")["calls"].sum()
+
+
+def test_blocklist_and_errors_by_brute_force(spark):
+    """Verdicts of plain furthest-first with 16 centres, recomputed page by page; a provider's pages need not share one."""
+    sf = "/root/testdata/sf0.01"
+    store = catalog._planted(spark, sf).toPandas().sort_values("page_id")
+    scores: dict = {}
+
+    def distance(a, b):
+        if (a, b) not in scores:
+            row, y = np.zeros(len(b) + 1, int), np.array(b)
+            for x in a:
+                row[1:] = np.maximum.accumulate(np.maximum(row[1:], row[:-1] + (y == x)))
+            scores[a, b] = 1 - int(row[-1]) / max(len(a), len(b))
+        return scores[a, b]
+
+    listed, wrong = {}, {}
+    for provider, frame in store.groupby("provider"):
+        tok = [tuple(t) for t in frame["tok"]]
+        near, owner = np.full(len(tok), np.inf), np.zeros(len(tok), int)
+        new = 0
+        for c in range(catalog.K):
+            d = np.array([distance(t, tok[new]) for t in tok])
+            owner[d < near], near = c, np.minimum(near, d)
+            if not near.max():
+                break
+            new = int(near.argmax())
+        predicted = ["spam" if near[owner == c].mean() < 0.25 else "regular" for c in owner]
+        share = predicted.count("spam") / len(predicted)
+        if share > 0.5:
+            listed[provider] = (round(share, 6), share < 1)
+        for p, t, empty in zip(predicted, frame["truth"], frame["near_empty"]):
+            if p != t:
+                wrong[empty, t] = wrong.get((empty, t), 0) + 1
+    q = catalog.queries()
+    got = {r["provider"]: (r["spam_share"], r["mixed"]) for r in q["blocklist"](spark, sf).collect()}
+    assert got == listed and any(m for _, m in got.values())
+    assert {(r["near_empty"], r["truth"]): r["n"] for r in q["error_anatomy"](spark, sf).collect()} == wrong
