@@ -1,13 +1,13 @@
-"""Line dedup by winnowing: repeated runs of lines go wherever they come again.
+"""Line dedup by exact window hashes: repeated runs of lines go wherever they come again.
 
 Units are the lines that hold words. From each line on, the shortest stretch
 of lines with at least ``least_words`` words is a window; so is the shortest
-one that ends at each line. The smallest line hash of a window is its
-fingerprint, as in winnowing: a run of that many words contains a window, and
-its copies select the same fingerprint, so no such run is missed. Positions
-are joined by fingerprint together with the hash of what extends it both
-ways to the window's ends, which keeps a frequent line from pairing
-everything it stands in. The first place of a window, by id and line, stays;
+one that ends at each line. Every window is kept under the hash
+of its lines: a run of that many words contains a window, and its copies have
+the same hash, so no such run is missed. This stands in for winnowing:
+nothing is thinned to selected minima, joined by position or extended, as a
+frequent line that is a minimum would pair everything it stands in. The
+smallest line hash goes along as a second part of the key. The first place of a window, by id and line, stays;
 the lines of all later ones are deleted. Windows that start or end at every
 line overlap, so the deleted lines are exactly those inside a run of at
 least ``least_words`` words that stood before, however long the run is.
