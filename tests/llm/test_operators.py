@@ -133,7 +133,28 @@ def test_neardup(spark, sf):
         neardup.LEAST_FREQUENT, neardup.MOST_MEMBERS = old
 
 
-def test_neardup_pairs_leave_once(spark):
+def brute_links(texts):
+    """Sets of the texts and the pairs of ids that link."""
+    sets = {d: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for d, w in ((d, t.split()) for d, t in texts.items())}
+    return sets, {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])}
+
+
+def comps(ids, links):
+    top = {d: d for d in ids}
+
+    def root(x):
+        while top[x] != x:
+            x = top[x]
+        return x
+
+    for a, b in links:
+        a, b = sorted((root(a), root(b)))
+        top[b] = a
+    return {d: root(d) for d in ids}
+
+
+def test_neardup_group_near_the_limit(spark):
+    """One text edited so that many pairs just fail: few pairs in the first traversal, each of the rest once, and no component lost."""
     r = np.random.default_rng(7)
     base = [f"w{i}" for i in range(90)]
     texts = {}
@@ -143,38 +164,72 @@ def test_neardup_pairs_leave_once(spark):
             words[at] = f"z{i}x{at}"
         texts[i] = " ".join(words)
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
-    sets = {d: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for d, w in ((d, t.split()) for d, t in texts.items())}
-    links = {(a, b) for a in sets for b in sets if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])}
-    scratch = neardup.Scratch(spark, "once")
+    _, links = brute_links(texts)
+    want = comps(texts, links)
     old = neardup.MOST_MEMBERS
     try:
         for neardup.MOST_MEMBERS in (2048, 8):
-            rows = neardup.describe(docs, np.zeros(0, np.uint64), "doc_id", "text", 80)
-            ids = {r["key"]: r["id"] for r in rows.collect()}
-            nodes = rows.select("key", "n", "sig").distinct()
-            members = neardup._members(rows, scratch)
+            scratch = neardup.Scratch(spark, "once")
+            rows_, labels = neardup._labelled(docs, scratch, "doc_id", "text", 80)
+            ids = {x["key"]: x["id"] for x in rows_.collect()}
+            got = {ids[x["key"]]: x["comp"] for x in labels.collect()}
+            groups = {}
+            for d in texts:
+                groups.setdefault(got.get(d, ("alone", d)), set()).add(d)
+            assert {frozenset(g) for g in groups.values()} == {frozenset(d for d in texts if want[d] == c) for c in set(want.values())}
+            # Keys, of which each has one row, met in one block and left once.
+            nodes = rows_.select("key", "n", "sig").distinct()
+            blocks = neardup._blocks(neardup._members(rows_, scratch), scratch, 80)
             none = spark.createDataFrame([], "key long, comp long")
-            pairs = [tuple(sorted((ids[p["a"]], ids[p["b"]]))) for p in neardup._blocks(members, nodes, none, scratch, 80).collect()]
-            assert len(pairs) == len(set(pairs))
-            assert links and links <= set(pairs)
+            every = blocks.select("k", "g").distinct()
+            pairs = [tuple(sorted((ids[p["a"]], ids[p["b"]]))) for p in neardup._rest(blocks, nodes, none, every, 80).collect()]
+            assert len(pairs) == len(set(pairs)) and links and links <= set(pairs)
     finally:
         neardup.MOST_MEMBERS = old
 
 
+def test_neardup_trees_find_the_links(spark, sf):
+    """Every pair that is verified comes from a traversal: no link by another way, and far fewer pairs than a group of copies has."""
+    base = [f"w{i}" for i in range(200)]
+    texts = {i: " ".join(base[:i] + [f"z{i}"] + base[i:]) for i in range(150)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    scratch = neardup.Scratch(spark, "trees")
+    rows_ = neardup.describe(docs, np.zeros(0, np.uint64), "doc_id", "text", 80)
+    members = neardup._members(rows_, scratch)
+    blocks = neardup._blocks(members, scratch, 80)
+    sent = neardup._first(blocks, rows_.select("key", "n", "sig"), members, 80).collect()
+    per_block = {}
+    for x in sent:
+        per_block.setdefault((x["k"], x["g"]), []).append((x["a"], x["b"]))
+    sizes = {(x["k"], x["g"]): x["c"] for x in blocks.collect()}
+    assert all(len(p) < sizes[b] for b, p in per_block.items())
+    ids = {x["key"]: x["id"] for x in rows_.collect()}
+    assert len(set(comps(texts, {(ids[a], ids[b]) for p in per_block.values() for a, b in p}).values())) == 1
+
+
 def test_forest_is_exact():
     r = np.random.default_rng(4)
     base = [np.unique(r.integers(0, 1 << 63, 80, dtype=np.uint64)) for _ in range(6)]
     groups = [[np.unique(np.concatenate([b[r.random(len(b)) > 0.07], r.integers(0, 1 << 63, 4, dtype=np.uint64)])) for _ in range(int(r.integers(1, 50)))] for b in base]
     flat = [t for g in groups for t in g]
     block = np.repeat(np.arange(len(groups)), [len(g) for g in groups])
-    sig = np.stack([neardup._folded(neardup._signature(t)) for t in flat])
-    x, y = neardup.Forest(block, np.array([len(t) for t in flat]), sig, np.arange(len(flat))).pairs(80)
-    got = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist())}
-    for i in range(len(flat)):
-        for j in range(i):
-            same = len(np.intersect1d(flat[i], flat[j]))
-            if block[i] == block[j] and 100 * same >= 80 * (len(flat[i]) + len(flat[j]) - same):
-                assert (j, i) in got
+    sig = np.stack([neardup._folded(neardup._signature(t, 80), 64) for t in flat])
+    old, seen = neardup.SLICE_WORDS, []
+    try:
+        for neardup.SLICE_WORDS in (old, 1):
+            forest = neardup.Forest(block, np.array([len(t) for t in flat]), sig, np.arange(len(flat)), seen)
+            got = {tuple(sorted((int(p), int(q)))) for x, y, _ in forest.pairs(80) for p, q in zip(x, y)}
+            x, y, met = forest.spanning(80, lambda x, y: np.ones(len(x), bool))
+            assert met.sum() == len(got) and {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist())} <= got
+            assert comps(range(len(flat)), got) == comps(range(len(flat)), zip(x.tolist(), y.tolist()))
+            for i in range(len(flat)):
+                for j in range(i):
+                    same = len(np.intersect1d(flat[i], flat[j]))
+                    if block[i] == block[j] and 100 * same >= 80 * (len(flat[i]) + len(flat[j]) - same):
+                        assert (j, i) in got
+    finally:
+        neardup.SLICE_WORDS = old
+    assert any(left < met for level, met, left in seen if level)
 
 
 def test_line_dedup_marks_runs(spark):
