@@ -225,7 +225,6 @@ def _frequent(docs: DataFrame, id_col: str, text_col: str, percent: int) -> np.n
             break
         least = 1 << r["k"]
     out = np.zeros(0, np.uint64) if least is None else np.sort(counts.where(F.col("n") >= least).select("t").toPandas()["t"].to_numpy().view(np.uint64))
-    scratch.drop(0)
     return out
 
 

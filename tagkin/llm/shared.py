@@ -11,14 +11,25 @@ def table(spark: SparkSession, root: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{root}/{name}.parquet")
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """``name``, or with underscores after it until no column of ``df`` is called so in any case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder of ``spark.checkpoint.dir``, which every executor can reach.
 
-    Where the session names none (tests on one machine), a folder below
-    ``spark.sql.warehouse.dir`` takes its place, as that one is shared too.
+    Where the session names none, a folder below ``spark.sql.warehouse.dir``
+    takes its place, but only on one machine, as in tests.
     """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        master = spark.conf.get("spark.master", "local")
+        if not master.startswith("local"):
+            raise ValueError(f"set spark.checkpoint.dir to a folder that all executors of {master} share")
         root = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_checkpoints"
     return root.rstrip("/")
 
@@ -36,14 +47,3 @@ class Scratch:
         self._n += 1
         df.write.parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
-
-    def drop(self, *numbers: int) -> None:
-        """Delete the folders of the given sequence numbers, once nothing reads them any more."""
-        jvm = self.spark.sparkContext._jvm
-        root = jvm.org.apache.hadoop.fs.Path(self.root)
-        fs = root.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration())
-        if not fs.exists(root):
-            return
-        for status in fs.listStatus(root):
-            if int(status.getPath().getName()[:2]) in numbers:
-                fs.delete(status.getPath(), True)
