@@ -636,11 +636,20 @@ def _labelled(docs: DataFrame, scratch: Scratch, id_col: str, text_col: str, per
     rest = scratch.keep(_rest(blocks, nodes, labels, open_, percent).select("a", "b", "an", "bn").distinct().join(tested, ["a", "b"], "left_anti"), "rest")
     if not rest.isEmpty():
         more = _verified(docs, rest, nodes, scratch, id_col, text_col, percent)
-        # Components so far count as stars around their labels.
-        labels = components(labels.select(F.col("key").alias("a"), F.col("comp").alias("b")).unionByName(more), scratch)
+        labels = scratch.keep(_joined(labels, more, scratch), "joined")
     return rows, labels
 
 
+def _joined(labels: DataFrame, more: DataFrame, scratch: Scratch) -> DataFrame:
+    """Labels after further links: only the components that these touch are contracted."""
+    ends = more.select(F.explode(F.array("a", "b")).alias("key")).distinct()
+    labels = labels.unionByName(ends.join(labels, "key", "left_anti").withColumn("comp", F.col("key")))
+    of = lambda x: labels.select(F.col("key").alias(x), F.col("comp").alias(f"{x}c"))
+    pairs = more.join(of("a"), "a").join(of("b"), "b").where("ac <> bc").select(F.least("ac", "bc").alias("a"), F.greatest("ac", "bc").alias("b")).distinct()
+    new = components(scratch.keep(pairs, "between"), scratch).select(F.col("key").alias("old"), F.col("comp").alias("new"))
+    return labels.join(new, labels["comp"] == new["old"], "left").select("key", F.coalesce("new", "comp").alias("comp"))
+
+
 def _members(rows: DataFrame, scratch: Scratch) -> DataFrame:
     """(t, key, n) of every prefix shingle that several keys hold."""
     shared = scratch.keep(_shared(rows), "shared")
