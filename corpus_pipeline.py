@@ -8,41 +8,75 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tagkin.llm import bpe, decontaminate, linededup, neardup, toxicity
-from tagkin.llm.shared import Scratch, table
+from tagkin.llm.shared import Scratch, table, unused
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
 
+def _judged(docs: DataFrame, added: tuple[str, ...], judge: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """``judge`` on all columns of ``docs``, whatever their names: those called like what it adds are put aside and come back."""
+    aside = {c: unused(docs, f"{c}_own") for c in docs.columns if c.lower() in added}
+    out = judge(docs.withColumnsRenamed(aside)).drop(*added)
+    return out.withColumnsRenamed({v: k for k, v in aside.items()}).select(*docs.columns)
+
+
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents scored 0.5 or more go; the model is fitted to the labelled rows among those that came in."""
-    model = toxicity.train(docs, table(spark, sf_dir, "labels"))
-    return toxicity.score(docs, model).where("score < 0.5").select(*docs.columns)
+    """Documents scored 0.5 or more go; the model is fitted to the labelled rows among those that came in, without the held-out ones.
+
+    Null and empty texts score 0 and stay, as do all rows where no label of
+    either class is left to learn from; a row without id is scored like any
+    other; repeated rows stand or fall together.
+    """
+    model = toxicity.train(docs, table(spark, sf_dir, "labels").where(~toxicity.held_out()))
+    return _judged(docs, ("score", "offending"), lambda d: toxicity.score(d, model).where("score < 0.5"))
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Later repeated runs of lines go from the texts; n_chars follows. Every row stays."""
-    out = linededup.dedup(docs)
-    changed = F.size("removed") > 0
-    return out.withColumn("n_chars", F.when(changed, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))).select(*docs.columns)
+    """Later repeated runs of lines go from the texts; n_chars, where there is one, follows. Every row stays.
+
+    Null and empty texts stay as they are; a text that is a later run as a
+    whole becomes empty; rows that repeat id and text keep the same lines.
+    """
+
+    def judge(d: DataFrame) -> DataFrame:
+        out = linededup.dedup(d)
+        return out.withColumn("n_chars", F.when(F.size("removed") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))) if "n_chars" in d.columns else out
+
+    return _judged(docs, ("n_lines", "removed"), judge)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each component the document with the smallest id stays, once where its row is repeated; rows without words or id stay."""
-    found = Scratch(spark, "kept").keep(neardup.find(docs))
-    out = docs.join(found.where("component_id <> doc_id").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
-    again = found.where("n_shingles > 0").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1")
-    return out if again.isEmpty() else out.dropDuplicates(["doc_id", "text"])
+    """Of each component the document with the smallest id stays. Rows are told apart by id and text.
+
+    Rows without words (null, empty, blank texts) or without id stay, each of
+    them. Where the smallest id stands on several rows of the component, the
+    row with the smallest text hash stays and, of rows that repeat id and
+    text, the smallest by all columns in order.
+    """
+    key = unused(docs, "text_key")
+    found = Scratch(spark, "kept").keep(neardup.find(docs, text_key=key))
+    out = docs.withColumn(key, F.xxhash64("text")).join(found.where("component_id <> doc_id").select("doc_id", key).distinct(), ["doc_id", key], "left_anti")
+    first = found.where("n_shingles > 0 and component_id = doc_id")
+    several = first.groupBy("doc_id").agg(F.count("*").alias("n"), F.min(key).alias("k")).where("n > 1").select("doc_id", F.col("k"))
+    if several.isEmpty():
+        return out.select(*docs.columns)
+    rest = out.join(first.join(several, "doc_id", "left_semi").select("doc_id", key).distinct(), ["doc_id", key], "left_anti")
+    one = out.join(several.select("doc_id", F.col("k").alias(key)), ["doc_id", key], "left_semi").groupBy("doc_id").agg(F.min(F.struct(*docs.columns)).alias("row")).select("row.*")
+    return rest.select(*docs.columns).unionByName(one.select(*docs.columns))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents go whose words lie in benchmark windows by a twentieth or more."""
+    """Documents go whose words lie in benchmark windows by a twentieth or more.
+
+    Rows without words stay, whatever their id; repeated rows stand or fall together.
+    """
     hits = F.expr("aggregate(hits, 0L, (s, x) -> x - s)")
-    found = decontaminate.find(docs, table(spark, sf_dir, "benchmark"))
-    return found.where(~((hits > 0) & (20 * hits >= F.col("n_words")))).select(*docs.columns)
+    bench = table(spark, sf_dir, "benchmark")
+    return _judged(docs, ("hits", "items", "n_words"), lambda d: decontaminate.find(d, bench).where(~((hits > 0) & (20 * hits >= F.col("n_words")))))
 
 
 def to_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token counts and digests of ids and decoded texts."""
+    """Per row doc_id, token count and digests of ids and decoded text; null and empty texts have no tokens, a null id stays null, repeated rows repeat."""
     from tagkin._tokenizer_assets import path
 
     return bpe.encode_decode(docs, path("byte_bpe_50k.json"))
