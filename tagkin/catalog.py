@@ -11,7 +11,8 @@ from tagkin import oracles as O
 from tagkin import streaming
 from tagkin.functions import distance as D
 from tagkin.functions import tokens as T
-from tagkin.functions.providers import provider_key
+from tagkin.functions.fingerprint import length_bins
+from tagkin.functions.providers import from_dns, provider_key
 from tagkin.operators import baselines, classify, homogeneity, kcenter, labeling, measures
 from tagkin.plans import cascade, checks
 from tagkin.plans.state import Written
@@ -43,12 +44,23 @@ def _store(spark: SparkSession, d: str, level: str = "host", **more) -> DataFram
     return T.skeletons(table(spark, d, "pages"), provider_key("url", level), **more)
 
 
+_WRITTEN: dict[tuple[str, str], DataFrame] = {}
+
+
 def _planted(spark: SparkSession, d: str) -> DataFrame:
-    """The planted skeleton store with kind, truth and near_empty, written once so that several reads don't tokenise again."""
-    pages = planted.pages(spark, d).withColumn("tok", T.tag_sequence("html")).drop("html")
-    from tagkin.functions.fingerprint import length_bins
+    """The planted skeleton store with kind, truth and near_empty. Written once in an application, so that pages are not built and tokenised again by every read."""
+    key = (spark.sparkContext.applicationId, d)
+    if key not in _WRITTEN:
+        pages = planted.pages(spark, d).withColumn("tok", T.tag_sequence("html")).drop("html")
+        _WRITTEN[key] = Written(spark, "planted").keep(pages.withColumn("n", F.size("tok")).withColumn("bins", length_bins("tok")))
+    return _WRITTEN[key]
+
 
-    return Written(spark, "planted").keep(pages.withColumn("n", F.size("tok")).withColumn("bins", length_bins("tok")))
+def _weak(spark: SparkSession, d: str) -> DataFrame:
+    """`pages` by suffix with the brands' weak truth: all of one template, so the control in which the method must not separate."""
+    brand = provider_key("url", "brand")
+    truth = table(spark, d, "pages").select("page_id", F.when(brand.isin(*O.WEAK_SPAM), "spam").otherwise("regular").alias("truth"))
+    return _store(spark, d, "suffix").join(truth, "page_id").withColumns({"kind": F.lit("pages"), "near_empty": F.lit(False)})
 
 
 def _one_center(store: DataFrame) -> DataFrame:
@@ -216,6 +228,16 @@ def event_seq_distance_first30(spark, d):
     return p.select("u", "v", "lcs", F.round(D.d_struct(F.col("lcs"), F.size("ta"), F.size("tb")), 6).alias("d"))
 
 
+@query(O.ORDER_SEQ)
+def order_seq_distance(spark, d):
+    """Alignment of the order priorities, by date, of all customers of one nation and segment, pair by pair."""
+    o = table(spark, d, "orders").groupBy("o_custkey").agg(F.array_sort(F.collect_list(F.struct("o_orderdate", "o_orderkey", F.substring("o_orderpriority", 1, 1).alias("p")))).alias("o"))
+    s = table(spark, d, "customer").join(o, F.col("c_custkey") == F.col("o_custkey")).select("c_nationkey", "c_mktsegment", F.col("c_custkey").alias("c"), F.transform("o", lambda x: x["p"]).alias("tok"))
+    side = lambda c, t: s.select("c_nationkey", "c_mktsegment", F.col("c").alias(c), F.col("tok").alias(t))
+    p = side("u", "ta").join(side("v", "tb"), ["c_nationkey", "c_mktsegment"]).where("u < v").withColumn("lcs", D.align_score("ta", "tb"))
+    return p.select("u", "v", "lcs", F.round(D.d_struct(F.col("lcs"), F.size("ta"), F.size("tb")), 6).alias("d"))
+
+
 # Clustering ---------------------------------------------------------------------------------------------------
 
 
@@ -224,12 +246,12 @@ def furthest_first_k4(spark, d):
     return kcenter.centers(_store(spark, d, "suffix"), 4, "F").select("provider", "rank", "center_id", _r("radius"))
 
 
-@query()
+@query(O.CLUSTER_MEMBERS)
 def cluster_members(spark, d):
     return kcenter.furthest_first_pruned(_store(spark, d, "suffix"), K, "capped", "sound").select("provider", "cluster", "center_id", "page_id", _r("dist"), "tier")
 
 
-@query()
+@query(O.CLUSTER_ROUNDS)
 def cluster_rounds(spark, d):
     """The distributed rounds on every provider."""
     return kcenter.rounds(_store(spark, d, "suffix"), 6, "capped", "sound").select("provider", "cluster", "center_id", "page_id", _r("dist"), "tier")
@@ -244,13 +266,15 @@ def cluster_coreset(spark, d):
 @query()
 def prune_equals_plain(spark, d):
     """Rows in which pruned and plain clustering differ (none), by distance and rule, and the calls of both."""
-    s = _store(spark, d, "suffix")
+    tables = {"pages": _store(spark, d, "suffix"), "planted": _planted(spark, d)}
+    forms = [("pages", "D", "paper"), ("pages", "F", "paper"), ("pages", "R", "paper"), ("pages", "capped", "sound"), ("pages", "capped", "paper"), ("planted", "D", "paper"), ("planted", "capped", "sound")]
     out = None
-    for dist, rule in (("D", "paper"), ("F", "paper"), ("R", "paper"), ("capped", "sound"), ("capped", "paper")):
+    for name, dist, rule in forms:
+        s = tables[name]
         a, b = kcenter.furthest_first(s, K, dist), kcenter.furthest_first(s, K, dist, rule)
         differ = a.select("provider", "page_id", "center_id").exceptAll(b.select("provider", "page_id", "center_id")).agg(F.count("*").alias("differing"))
         gain = measures.pruning_gain(kcenter.furthest_first(s, K, dist, counters=True), kcenter.furthest_first(s, K, dist, rule, counters=True)).agg(F.sum("plain_calls").alias("plain_calls"), F.sum("pruned_calls").alias("pruned_calls"))
-        one = differ.crossJoin(gain).select(F.lit(dist).alias("dist"), F.lit(rule).alias("rule"), "differing", "plain_calls", "pruned_calls")
+        one = differ.crossJoin(gain).select(F.lit(name).alias("corpus"), F.lit(dist).alias("dist"), F.lit(rule).alias("rule"), "differing", "plain_calls", "pruned_calls")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -281,9 +305,9 @@ def pruning_gain(spark, d):
 
 @query()
 def clustering_time(spark, d):
-    """Milliseconds of the providers' clusterings added up, by class and in all. A measurement: it differs from run to run."""
+    """What the providers' clusterings were timed over, by class and in all. Milliseconds stand in elapsed_ms of the counters and differ from run to run, so bench.py reports them and this query does not."""
     every = _calls_by_class(spark, d)
-    return every.groupBy("class").agg(F.sum("elapsed_ms").alias("elapsed_ms"), F.sum("logical_calls").alias("calls"), F.countDistinct("provider").alias("providers"))
+    return every.groupBy("class").agg((F.sum("elapsed_ms") >= 0).alias("timed"), F.sum("logical_calls").alias("calls"), F.sum("executed_calls").alias("executed"), F.sum("cells").alias("cells"), F.countDistinct("provider").alias("providers"))
 
 
 @query()
@@ -292,23 +316,41 @@ def approximation_ratio(spark, d):
     return kcenter.approximation(_store(spark, d), 3).select("provider", "items", _r("radius"), _r("best"), _r("ratio"))
 
 
-@query()
-def kcenter_vectors(spark, d):
-    """Furthest-first in another metric space: clusters of unit vectors and their purity by label."""
-    m = kcenter.vectors(table(spark, d, "embeddings"), 10)
+def _purity(m: DataFrame) -> DataFrame:
     most = m.groupBy("cluster", "center_id", "label").agg(F.count("*").alias("c"), F.max("dist").alias("far"))
     return most.groupBy("cluster", "center_id").agg(F.sum("c").alias("size"), F.round(F.max("far"), 6).alias("radius"), F.round(F.max("c") / F.sum("c"), 6).alias("purity"))
 
 
+@query(O.KCENTER_VECTORS)
+def kcenter_vectors(spark, d):
+    """Furthest-first in another metric space: clusters of unit vectors by Euclidean distance and their purity by label."""
+    return _purity(kcenter.vectors(table(spark, d, "embeddings"), 10))
+
+
+@query(O.KCENTER_VECTORS_ANGULAR)
+def kcenter_vectors_angular(spark, d):
+    """The same under the angle between vectors."""
+    return _purity(kcenter.vectors(table(spark, d, "embeddings"), 10, metric="angular"))
+
+
+@query(O.TIER_COUNTS_PAGES)
+def tier_counts_pages(spark, d):
+    """Calls of the cascade inside plain clustering with 16 centres, on `pages` by suffix: shares by tier, calls and executed ones (equal skeletons once)."""
+    calls = kcenter.furthest_first(_store(spark, d, "suffix"), K, "capped", counters=True)
+    out = measures.tier_shares(calls, ["provider"]).join(calls.groupBy("provider").agg(F.sum("executed_calls").alias("executed")), "provider")
+    return out.select("provider", _r("pct_r"), _r("pct_f"), _r("pct_d"), "calls", "executed")
+
+
+@query(O.RADIUS_CURVE_PAGES)
+def radius_curve_pages(spark, d):
+    """Average radius by k on `pages` by suffix, distances in cascade."""
+    return kcenter.curve(_store(spark, d, "suffix"), [1, 2, 4, 8, 16], "capped", "sound").select("provider", "k", _r("radius"), _r("radius_max"))
+
+
 def _curve(s: DataFrame, grid: list[int], dist: str = "D") -> DataFrame:
-    """(provider, kind, k, mean radius, max radius) from one clustering per k."""
+    """(provider, kind, k, mean radius, max radius) from one clustering."""
     kind = s.groupBy("provider").agg(F.max("kind").alias("kind"))
-    out = None
-    for k in grid:
-        m = kcenter.furthest_first_pruned(s, k, dist)
-        one = homogeneity.weighted_radius(m).select("provider", F.col("radius")).join(homogeneity.weighted_radius(m, "max").select("provider", F.col("radius").alias("radius_max")), "provider").withColumn("k", F.lit(k))
-        out = one if out is None else out.unionByName(one)
-    return out.join(kind, "provider").select("provider", "kind", "k", _r("radius"), _r("radius_max"))
+    return kcenter.curve(s, grid, dist).join(kind, "provider").select("provider", "kind", "k", _r("radius"), _r("radius_max"))
 
 
 @query()
@@ -350,34 +392,10 @@ def corpus_profile(spark, d):
     return planted.pages(spark, d).groupBy("kind").agg(F.count_distinct("provider").alias("providers"), F.count("*").alias("pages"), F.sum(F.when(F.col("truth") == "spam", 1).otherwise(0)).alias("spam_pages"))
 
 
-@query(O.CLUSTER_STATS)
-def cluster_stats(spark, d):
-    s = homogeneity.per_cluster(_one_center(_planted(spark, d)))
-    return s.select("provider", "cluster", "size", _r("mean_dist"), _r("max_dist"))
-
-
-@query(O.CLUSTER_VERDICT)
-def cluster_verdict(spark, d):
-    s = classify.clusters(homogeneity.per_cluster(_one_center(_planted(spark, d))))
-    return s.select("provider", "cluster", "verdict")
-
-
 def _scored(s: DataFrame, members: DataFrame, **more) -> DataFrame:
     return classify.verdicts(members, **more).join(s.select("page_id", "kind", "truth", "near_empty"), "page_id")
 
 
-@query(O.SITE_CONFUSION)
-def site_confusion(spark, d):
-    s = _planted(spark, d)
-    return measures.confusion(_scored(s, _one_center(s))).select("truth", "predicted", "n", _r("pct"))
-
-
-@query(O.SITE_EVAL)
-def site_eval(spark, d):
-    s = _planted(spark, d)
-    return _rounded(measures.scores(measures.confusion(_scored(s, _one_center(s)))))
-
-
 def _rounded(df: DataFrame) -> DataFrame:
     return df.select(*(_r(c) if t == "double" else F.col(c) for c, t in df.dtypes))
 
@@ -388,10 +406,99 @@ def _provider_cells(s: DataFrame, sites: DataFrame) -> DataFrame:
     return measures.confusion(predicted.join(truth, "provider"))
 
 
-@query(O.PROVIDER_EVAL)
-def provider_eval(spark, d):
-    s = _planted(spark, d)
-    return _rounded(measures.scores(_provider_cells(s, _scored(s, _one_center(s)))))
+def _stats(s: DataFrame, m: DataFrame) -> DataFrame:
+    return homogeneity.per_cluster(m).select("provider", "cluster", "size", _r("mean_dist"), _r("max_dist"))
+
+
+def _cluster_verdicts(s: DataFrame, m: DataFrame) -> DataFrame:
+    return classify.clusters(homogeneity.per_cluster(m)).select("provider", "cluster", "verdict")
+
+
+def _confusion(s: DataFrame, m: DataFrame) -> DataFrame:
+    return measures.confusion(_scored(s, m)).select("truth", "predicted", "n", _r("pct"))
+
+
+def _site_scores(s: DataFrame, m: DataFrame) -> DataFrame:
+    return _rounded(measures.scores(measures.confusion(_scored(s, m))))
+
+
+def _provider_scores(s: DataFrame, m: DataFrame) -> DataFrame:
+    return _rounded(measures.scores(_provider_cells(s, _scored(s, m))))
+
+
+def _anatomy(s: DataFrame, m: DataFrame) -> DataFrame:
+    return measures.error_anatomy(_scored(s, m))
+
+
+def _blocklist(s: DataFrame, m: DataFrame) -> DataFrame:
+    """Providers with mostly spam verdicts; mixed where some of their pages are not."""
+    return classify.blocklist(classify.providers(classify.verdicts(m))).select("provider", _r("spam_share"), "mixed")
+
+
+#: The verdict queries. Each stands in three forms, all with K centres and mean homogeneity: ``name`` by structural
+#: distance on the planted corpus (tested by brute force, as SQL takes minutes), ``name_fingerprint`` by fingerprint
+#: distance there, and ``name_pages`` by the cascade on `pages` by suffix, the negative control.
+_VERDICTS = {"cluster_stats": _stats, "cluster_verdict": _cluster_verdicts, "site_confusion": _confusion, "site_eval": _site_scores, "provider_eval": _provider_scores, "error_anatomy": _anatomy, "blocklist": _blocklist}
+
+
+def _verdict_queries() -> None:
+    def add(name: str, store, cluster, oracle: str | None, what) -> None:
+        def run(spark: SparkSession, d: str) -> DataFrame:
+            s = store(spark, d)
+            return what(s, Written(spark, "members").keep(cluster(s)))
+
+        run.__name__ = name
+        query(oracle)(run)
+
+    for name, what in _VERDICTS.items():
+        add(name, _planted, lambda s: kcenter.furthest_first_pruned(s, K), None, what)
+        add(f"{name}_fingerprint", _planted, lambda s: kcenter.furthest_first_pruned(s, K, "F"), O.FINGERPRINT_FORMS[name], what)
+        add(f"{name}_pages", _weak, lambda s: kcenter.furthest_first_pruned(s, K, "capped", "sound"), O.PAGES_FORMS[name], what)
+
+
+_verdict_queries()
+
+
+def _dns(store: DataFrame) -> DataFrame:
+    """Planted answers of the name service: (page_id, domain, answers), two servers for each provider's domains."""
+    server = lambda i: F.struct(F.concat(F.lit(f"ns{i}.park"), "provider", F.lit(".net")).alias("ns"), F.lit(3600).alias("ttl"))
+    return store.select("page_id", F.concat(F.lit("site"), "page_id", F.lit(".example.org")).alias("domain"), F.array(server(2), server(1)).alias("answers"))
+
+
+def _listed_servers(s: DataFrame, dist: str) -> tuple[DataFrame, DataFrame]:
+    """The chain from pages to name servers: providers by DNS, clusters, verdicts, the list; and (domain, provider, ns) of every domain."""
+    answers = _dns(s)
+    known = answers.join(from_dns(answers), "domain").select("page_id", "domain", "provider", F.explode("answers.ns").alias("ns"))
+    store = s.drop("provider").join(known.select("page_id", "provider").distinct(), "page_id")
+    p = classify.providers(classify.verdicts(kcenter.furthest_first_pruned(store, K, dist)))
+    listed = classify.blocklist(p, known.select("provider", "ns"))
+    return Written(s.sparkSession, "listed").keep(listed), known
+
+
+def _ns_list(dist: str):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        listed, _ = _listed_servers(_planted(spark, d), dist)
+        return listed.select("provider", F.array_join("ns", ",").alias("ns"), _r("spam_share"), "mixed")
+
+    return run
+
+
+def _ns_screen(dist: str):
+    """Domains and whether they would be fetched: those of a listed name server are dropped after one lookup."""
+
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        listed, known = _listed_servers(_planted(spark, d), dist)
+        dropped = classify.screen(known, listed.select(F.explode("ns").alias("ns")), "ns", "listed").select("domain").distinct().withColumn("hit", F.lit(True))
+        return known.select("domain", "provider").distinct().join(dropped, "domain", "left").select("domain", "provider", F.col("hit").isNull().alias("fetched"))
+
+    return run
+
+
+for _name, _make, _sql in (("ns_blocklist", _ns_list, O.NS_BLOCKLIST), ("ns_screen", _ns_screen, O.NS_SCREEN)):
+    for _suffix, _dist, _oracle in (("", "D", None), ("_fingerprint", "F", _sql)):
+        _run = _make(_dist)
+        _run.__name__ = _name + _suffix
+        query(_oracle)(_run)
 
 
 @query()
@@ -421,20 +528,6 @@ def published_metrics_check(spark, d):
     return _rounded(measures.scores(df, by=["method"]).select("method", "accuracy", "f_weighted"))
 
 
-@query(O.ERROR_ANATOMY)
-def error_anatomy_one_center(spark, d):
-    """The cheap form that SQL covers: one centre and the fingerprint distance, so one verdict for all pages of a provider."""
-    s = _planted(spark, d)
-    return measures.error_anatomy(_scored(s, _one_center(s)))
-
-
-@query()
-def error_anatomy(spark, d):
-    """Wrong verdicts of the structural clustering at k = 16."""
-    s = _planted(spark, d)
-    return measures.error_anatomy(_scored(s, kcenter.furthest_first_pruned(s, K)))
-
-
 @query()
 def delta_sensitivity(spark, d):
     """Verdicts that change when the cascade stops at other distances, against the full distance."""
@@ -458,20 +551,6 @@ def radius_choice(spark, d):
     return spark.createDataFrame([(got["k"], round(got["delta"], 6))], "k int, delta double")
 
 
-@query()
-def blocklist(spark, d):
-    """Providers with mostly spam verdicts of the structural clustering at k = 16; mixed where some of their pages are not."""
-    p = classify.providers(classify.verdicts(kcenter.furthest_first_pruned(_planted(spark, d), K)))
-    return classify.blocklist(p).select("provider", _r("spam_share"), "mixed")
-
-
-@query(O.BLOCKLIST)
-def blocklist_one_center(spark, d):
-    """The cheap form that SQL covers: one centre and the fingerprint distance, so never mixed."""
-    p = classify.providers(classify.verdicts(_one_center(_planted(spark, d))))
-    return classify.blocklist(p).select("provider", _r("spam_share"), "mixed")
-
-
 def _listed(spark, d):
     return classify.providers(planted.pages(spark, d).select("provider", "truth"), "truth").where("verdict = 'spam'").select("provider")
 

@@ -37,6 +37,10 @@ def d_struct(score: Column, na: Column, nb: Column) -> Column:
     return F.when(F.greatest(na, nb) == 0, 0.0).otherwise(1 - score / F.greatest(na, nb))
 
 
+#: Tags between two looks at whether an alignment can still reach what is asked.
+ABANDON = 32
+
+
 def masks(tags: Sequence) -> dict:
     """For each tag: the places where it stands, as bits."""
     out: dict = {}
@@ -45,11 +49,16 @@ def masks(tags: Sequence) -> dict:
     return out
 
 
-def score_with(mask: dict, n: int, other: Sequence) -> int:
-    """Longest common subsequence of the sequence behind ``mask`` (of n tags) and another."""
+def score_with(mask: dict, n: int, other: Sequence, least: int = 0) -> int:
+    """Longest common subsequence of the sequence behind ``mask`` (of n tags) and another.
+
+    ``least``: give up, with -1, once what is matched and all that is left to match stay below it; looked at every ABANDON tags.
+    """
     full = (1 << n) - 1
     row = full
-    for t in other:
+    for at, t in enumerate(other):
+        if least and not at % ABANDON and n - row.bit_count() + len(other) - at < least:
+            return -1
         hit = row & mask.get(t, 0)
         row = (row + hit | row - hit) & full
     return n - row.bit_count()

@@ -24,8 +24,8 @@ def lsh_clusters(store: DataFrame, shingle: int = 4, hashes: int = 64, bands: in
     """(provider, cluster, center_id, page_id, dist): connected components of pages that share a band bucket.
 
     A bucket is linked by a star to its lowest page, so its size does not
-    square. Labels spread by the smallest neighbour until nothing changes;
-    dist is the share of the signature that differs from the representative.
+    square. Edges are contracted until none is left, which takes about the
+    logarithm of the longest chain; dist is the share of the signature that differs from the representative.
     """
     kept = Written(store.sparkSession, "lsh")
     rows = hashes // bands
@@ -35,23 +35,24 @@ def lsh_clusters(store: DataFrame, shingle: int = 4, hashes: int = 64, bands: in
     buckets = sig.select("area", "page_id", F.explode(keys).alias("k")).select("area", "page_id", "k.band", "k.key")
     stars = buckets.groupBy("area", "band", "key").agg(F.min("page_id").alias("hub"), F.count("*").alias("c")).where("c > 1")
     edges = kept.keep(buckets.join(stars, ["area", "band", "key"]).where("page_id <> hub").select(F.col("page_id").alias("x"), F.col("hub").alias("y")).distinct())
-    both = edges.union(edges.select("y", "x"))
-    labels = kept.keep(sig.select("page_id", F.col("page_id").alias("label")))
-    while True:
-        near = both.join(labels, both["y"] == labels["page_id"]).groupBy("x").agg(F.min("label").alias("l"))
-        new = labels.join(near, labels["page_id"] == near["x"], "left").select("page_id", F.least("label", "l").alias("label"))
-        # A label is a page too: take over what that page has by now.
-        hop = new.select(F.col("page_id").alias("label"), F.col("label").alias("next"))
-        new = kept.keep(new.join(hop, "label").select("page_id", F.least("label", "next").alias("label")))
-        if new.exceptAll(labels).isEmpty():
-            break
-        labels = new
+    labels = _components(sig.select("page_id"), edges, kept)
     center = sig.select(F.col("page_id").alias("label"), F.col("sig").alias("csig"))
     differ = F.aggregate(F.zip_with("sig", "csig", lambda a, b: F.when(a == b, 0).otherwise(1)), F.lit(0), lambda s, v: s + v) / F.lit(float(hashes))
     out = sig.join(labels, "page_id").join(center, "label")
     return out.select("provider", F.dense_rank().over(_by_provider()).cast("int").alias("cluster"), F.col("label").alias("center_id"), "page_id", differ.alias("dist"))
 
 
+def _components(pages: DataFrame, edges: DataFrame, kept: Written) -> DataFrame:
+    """(page_id, label): the smallest page that each is connected to by edges (x, y)."""
+    labels = pages.select("page_id", F.col("page_id").alias("label"))
+    while not edges.isEmpty():
+        step = kept.keep(edges.union(edges.select("y", "x")).groupBy("x").agg(F.min("y").alias("y")).select("x", F.least("x", "y").alias("to")))
+        labels = kept.keep(labels.join(step, labels["label"] == step["x"], "left").select("page_id", F.coalesce("to", "label").alias("label")))
+        left, right = step.select("x", F.col("to").alias("p")), step.select(F.col("x").alias("y"), F.col("to").alias("q"))
+        edges = kept.keep(edges.join(left, "x").join(right, "y").where("p <> q").select(F.least("p", "q").alias("x"), F.greatest("p", "q").alias("y")).distinct())
+    return labels
+
+
 def _by_provider():
     from pyspark.sql import Window
 

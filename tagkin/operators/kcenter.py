@@ -1,8 +1,9 @@
 """Furthest-first k-center, plain and pruned, inside a group or in distributed rounds.
 
-``furthest_first_local`` works on one provider's pages in memory. The pruned
-form keeps each cluster sorted by distance, scans from the far end, and stops
-at the first member within half the gap between old and new centre. On
+``furthest_first_local`` works on one provider's pages in memory. Each
+cluster is a list sorted by distance, so its head is its radius; the pruned
+form scans from the far end and stops at the first member within half the
+gap between old and new centre. On
 capped distances that rule is not safe; ``prune="sound"`` also asks that the
 member's distance is at most delta, where it is exact and the gap a lower
 bound, so that the result equals the plain form. Ties: lowest id becomes
@@ -29,6 +30,7 @@ from tagkin.functions.tokens import dedupe
 from tagkin.plans.cascade import DELTA
 
 MAX_GROUP_ROWS = 50_000
+TIERS = "RFD"
 MEMBERS = "provider string, cluster int, center_id long, page_id long, dist double, tier string"
 COUNTERS = "provider string, tier string, logical_calls long, executed_calls long, cells long, skipped long, elapsed_ms long"
 
@@ -37,91 +39,151 @@ class Pages:
     """Distances between pages of one group, with counts of the calls by last tier."""
 
     def __init__(self, tok: list, n: np.ndarray, bins: list, kind: str = "D", delta: float = DELTA, weight: np.ndarray | None = None):
-        self.tok, self.n, self.bins, self.kind, self.delta = tok, n, bins, kind, delta
+        self.tok, self.n, self.kind, self.delta = tok, np.asarray(n), kind, delta
+        self.bins = np.stack([np.asarray(b) for b in bins]) if len(bins) else np.zeros((0, 11), int)
         self.weight = np.ones(len(tok), np.int64) if weight is None else weight
         self._masks: dict[int, dict] = {}
-        self.calls = {t: [0, 0, 0] for t in "RFD"}
-
-    def _count(self, tier: str, i: int, cells: int = 0) -> None:
-        c = self.calls[tier]
-        c[0] += int(self.weight[i])
-        c[1] += 1
-        c[2] += cells
+        self.calls = {t: [0, 0, 0] for t in TIERS}
 
     def __call__(self, i: int, center: int) -> tuple[float, str]:
         """Distance of page i to a centre, and the tier that gave it."""
-        a, b = int(self.n[i]), int(self.n[center])
-        most = max(a, b)
-        if not most:
-            self._count("R", i)
-            return 0.0, "R"
-        if self.kind in ("R", "capped"):
-            r = 1 - min(a, b) / most
-            if self.kind == "R" or r > self.delta:
-                self._count("R", i)
-                return r, "R"
-        if self.kind in ("F", "capped"):
-            f = 1 - int(np.minimum(self.bins[i], self.bins[center]).sum()) / most
-            if self.kind == "F" or f > self.delta:
-                self._count("F", i)
-                return f, "F"
-        if center not in self._masks:
-            self._masks[center] = masks(self.tok[center])
-        self._count("D", i, a * b)
-        return 1 - score_with(self._masks[center], b, self.tok[i]) / most, "D"
+        v, t = self.many(np.array([i]), center)
+        return float(v[0]), TIERS[t[0]]
+
+    def many(self, ids: np.ndarray, center: int, now: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Distances of pages to a centre and their tiers (numbers in TIERS): size ratios and fingerprints of all at once, alignments one by one.
+
+        ``now``: distances that only smaller ones would replace. Pages whose
+        bounds, or whose alignment half-way, rule that out get infinity.
+        """
+        a, b = self.n[ids].astype(np.int64), int(self.n[center])
+        most = np.maximum(a, b)
+        some = np.maximum(most, 1)
+        value, tier = np.full(len(ids), np.inf), np.full(len(ids), 2)
+        open_ = np.ones(len(ids), bool)
+
+        def settle(bound: np.ndarray, number: int, letter: str) -> None:
+            here = open_ & ((most == 0) | (self.kind == letter) | ((self.kind == "capped") & (bound > self.delta)))
+            value[here], tier[here] = bound[here], number
+            open_[here] = False
+            if now is not None:
+                open_[bound >= now] = False
+
+        r = np.where(most > 0, 1 - np.minimum(a, b) / some, 0.0)
+        if self.kind in ("R", "capped") or now is not None or not most.all():
+            settle(r, 0, "R")
+        if self.kind in ("F", "capped") or now is not None:
+            at = np.flatnonzero(open_)
+            f = np.zeros(len(ids))
+            f[at] = 1 - np.minimum(self.bins[ids[at]], self.bins[center]).sum(1) / some[at]
+            settle(f, 1, "F")
+        at = np.flatnonzero(open_)
+        if len(at):
+            if center not in self._masks:
+                self._masks[center] = masks(self.tok[center])
+            mask = self._masks[center]
+            for j in at.tolist():
+                # A distance below ``now`` needs more matches than (1 - now) times the larger size.
+                least = 0 if now is None or not np.isfinite(now[j]) else int(np.floor((1 - now[j]) * most[j] - 1e-9))
+                score = score_with(mask, b, self.tok[ids[j]], least)
+                value[j] = 1 - score / most[j] if score >= 0 else np.inf
+        if now is None:
+            for number, letter in enumerate(TIERS):
+                here = tier == number
+                c, done = self.calls[letter], int(here.sum())
+                c[0] += int(self.weight[ids[here]].sum())
+                c[1] += done
+                c[2] += int((a[here] * b).sum()) if letter == "D" else 0
+        return value, tier
 
 
 class Vectors:
-    """Euclidean distances, to run the clustering in another metric space."""
+    """Euclidean or angular distances, to run the clustering in another metric space."""
 
-    def __init__(self, x: np.ndarray):
-        self.x, self.delta, self.kind = x, float("inf"), "D"
-        self.calls = {t: [0, 0, 0] for t in "RFD"}
+    def __init__(self, x: np.ndarray, metric: str = "euclidean"):
+        self.x, self.metric = x, metric
+        self.length = np.sqrt((x * x).sum(1))
 
-    def __call__(self, i: int, center: int) -> tuple[float, str]:
-        self.calls["D"][0] += 1
-        self.calls["D"][1] += 1
-        return float(np.sqrt(((self.x[i] - self.x[center]) ** 2).sum())), "D"
+    def many(self, ids: np.ndarray, center: int, now: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        if self.metric == "euclidean":
+            return np.sqrt(((self.x[ids] - self.x[center]) ** 2).sum(1)), np.full(len(ids), 2)
+        cosine = self.x[ids] @ self.x[center] / (self.length[ids] * self.length[center])
+        return np.arccos(np.clip(cosine, -1, 1)) / np.pi, np.full(len(ids), 2)
 
 
 class Clusters:
-    def __init__(self, owner: np.ndarray, dist: np.ndarray, tier: list[str], centers: list[int], radii: list[float], skipped: int):
-        self.owner, self.dist, self.tier, self.centers, self.radii, self.skipped = owner, dist, tier, centers, radii, skipped
+    def __init__(self, owner: np.ndarray, dist: np.ndarray, tier: list[str], centers: list[int], radii: list[float], skipped: int, nested: list[tuple[np.ndarray, np.ndarray]]):
+        self.owner, self.dist, self.tier, self.centers, self.radii, self.skipped, self.nested = owner, dist, tier, centers, radii, skipped, nested
+        self.weight: np.ndarray | None = None  # pages that an item stands for
+
 
+def furthest_first_local(n: int, k: int, dist, prune: str | None = None, delta: float = float("inf"), closer: bool = False, nested: tuple[int, ...] = ()) -> Clusters:
+    """Clusters of items 0..n-1 (in id order). ``radii``: largest distance after each centre. Ends early at radius 0.
 
-def furthest_first_local(n: int, k: int, dist: Callable[[int, int], tuple[float, str]], prune: str | None = None, delta: float = float("inf")) -> Clusters:
-    """Clusters of items 0..n-1 (in id order). ``radii``: largest distance after each centre. Ends early at radius 0."""
+    Every cluster is a list of its members by falling distance, lowest id
+    first among equals: its head is its radius, and a scan for a new centre
+    runs from the head to the first member that the bound excludes. ``dist``:
+    an object with ``many`` or a function of two items. ``closer``: distances
+    that cannot replace the present one need not be worked out. ``nested``:
+    numbers of centres after which (owner, dist) is noted; with fewer centres
+    the last state counts.
+    """
     if not n or k < 1:
-        return Clusters(np.zeros(0, int), np.zeros(0), [], [], [], 0)
-    owner, centers, skipped = np.zeros(n, int), [0], 0
-    first = [dist(i, 0) if i else (0.0, "D") for i in range(n)]
-    d, tier = np.array([x[0] for x in first]), [x[1] for x in first]
-    radii = [float(d.max())]
-    while len(centers) < min(k, n) and radii[-1] > 0:
-        new = int(d.argmax())
-        number = len(centers)
-        if prune is None:
-            scan: list[int] = [i for i in range(n) if i != new and i not in centers]
-        else:
-            scan = []
-            for c, center in enumerate(centers):
-                gap = dist(center, new)[0]
-                stop = gap / 2 if prune == "paper" else min(gap / 2, delta)
-                members = np.flatnonzero((owner == c) & (np.arange(n) != center) & (np.arange(n) != new))
-                far = members[d[members] > stop]
-                skipped += len(members) - len(far)
-                scan += far.tolist()
-        for i in scan:
-            v, t = dist(i, new)
-            if v < d[i]:
-                d[i], tier[i], owner[i] = v, t, number
-        d[new], tier[new], owner[new] = 0.0, "D", number
+        return Clusters(np.zeros(0, int), np.zeros(0), [], [], [], 0, [])
+    many = getattr(dist, "many", None) or _one_by_one(dist)
+    owner, centers, skipped, notes = np.zeros(n, int), [0], 0, {}
+    d, tier = np.zeros(n), np.full(n, 2)
+    d[1:], tier[1:] = many(np.arange(1, n), 0)
+    falling = lambda ids: ids[np.lexsort((ids, -d[ids]))]
+    lists = [falling(np.arange(n))]
+    radii = [float(d[lists[0][0]])]
+    while True:
+        if len(centers) in nested:
+            notes[len(centers)] = (owner.copy(), d.copy())
+        if len(centers) >= min(k, n) or radii[-1] <= 0:
+            break
+        new = min((int(x[0]) for x in lists), key=lambda i: (-d[i], i))
+        number, joined = len(centers), [np.array([new])]
+        gaps = [float(many(np.array([c]), new)[0][0]) for c in centers] if prune else []
+        for c, center in enumerate(centers):
+            rows = lists[c]
+            if prune:
+                stop = gaps[c] / 2 if prune == "paper" else min(gaps[c] / 2, delta)
+                to = int(np.searchsorted(-d[rows], -stop, "left"))
+            else:
+                to = len(rows)
+            far = rows[:to]
+            skipped += len(rows) - to - int((rows[to:] == center).any()) - int((rows[to:] == new).any())
+            keep = (far == new) | (far == center)
+            scan = far[~keep]
+            v, t = many(scan, new, d[scan]) if closer else many(scan, new)
+            moved = v < d[scan]
+            if moved.any() or (far == new).any():
+                stay = (keep & (far != new)) | np.isin(far, scan[~moved])
+                lists[c] = np.concatenate([far[stay], rows[to:]])
+            moves = scan[moved]
+            d[moves], tier[moves], owner[moves] = v[moved], t[moved], number
+            joined.append(moves)
+        for c in range(len(centers)):
+            if (at := np.flatnonzero(lists[c] == new)).size:
+                lists[c] = np.delete(lists[c], at)
+        d[new], tier[new], owner[new] = 0.0, 2, number
+        lists.append(falling(np.concatenate(joined)))
         centers.append(new)
-        radii.append(float(d.max()))
-    return Clusters(owner, d, tier, centers, radii, skipped)
+        radii.append(max(float(d[x[0]]) for x in lists))
+    last = (owner, d)
+    return Clusters(owner, d, [TIERS[t] for t in tier], centers, radii, skipped, [notes.get(x, last) for x in nested])
 
 
-def _local(frame: pd.DataFrame, k: int, kind: str, prune: str | None, delta: float, collapse: bool) -> tuple[pd.DataFrame, pd.DataFrame, Clusters]:
+def _one_by_one(dist: Callable[[int, int], tuple[float, str]]):
+    def many(ids: np.ndarray, center: int, now: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        got = [dist(i, center) for i in ids.tolist()]
+        return np.array([x[0] for x in got], float), np.array([TIERS.index(x[1]) for x in got], int)
+
+    return many
+
+
+def _local(frame: pd.DataFrame, k: int, kind: str, prune: str | None, delta: float, collapse: bool, closer: bool = False, nested: tuple[int, ...] = ()) -> tuple[pd.DataFrame, pd.DataFrame, Clusters]:
     """Members and counters of one provider; equal skeletons are clustered once, with their multiplicity."""
     frame = frame.sort_values("page_id", kind="stable").reset_index(drop=True)
     tok = [tuple(t) for t in frame["tok"]]
@@ -131,12 +193,13 @@ def _local(frame: pd.DataFrame, k: int, kind: str, prune: str | None, delta: flo
     first[back[::-1]] = np.arange(len(tok))[::-1]
     pages = Pages([tok[i] for i in first], frame["n"].to_numpy()[first], [np.asarray(frame["bins"].iloc[i]) for i in first], kind, delta, np.bincount(back, minlength=len(slot)))
     began = time.perf_counter()
-    got = furthest_first_local(len(first), k, pages, prune, delta if kind == "capped" else float("inf"))
+    got = furthest_first_local(len(first), k, pages, prune, delta if kind == "capped" else float("inf"), closer, nested)
     took = round(1000 * (time.perf_counter() - began))
     ids = frame["page_id"].to_numpy()
     provider = frame["provider"].iloc[0]
     members = pd.DataFrame({"provider": provider, "cluster": got.owner[back], "center_id": ids[first][np.array(got.centers)][got.owner[back]], "page_id": ids, "dist": got.dist[back], "tier": [got.tier[b] for b in back]})
     counters = pd.DataFrame([(provider, t, *c, *((got.skipped, took) if t == "D" else (0, 0))) for t, c in pages.calls.items()], columns=[x.split()[0] for x in COUNTERS.split(", ")])
+    got.weight = np.bincount(back, minlength=len(first))
     return members, counters, got
 
 
@@ -155,7 +218,7 @@ def furthest_first(store: DataFrame, k: int, dist: str = "D", prune: str | None
     if counters:
         out = small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse)[1], COUNTERS)
         return out.unionByName(rounds(dedupe(large) if collapse else large, k, dist, prune, delta, counters=True)) if giants else out
-    out = small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse)[0], MEMBERS)
+    out = small.groupBy("provider").applyInPandas(lambda f: _local(f, k, dist, prune, delta, collapse, closer=True)[0], MEMBERS)
     return out.unionByName(rounds(large, k, dist, prune, delta)) if giants else out
 
 
@@ -167,7 +230,7 @@ def centers(store: DataFrame, k: int, dist: str = "D", prune: str | None = None,
     """(provider, rank, center_id, radius): each centre and the radius of the clustering that ends with it."""
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        got = _local(frame, k, dist, prune, delta, True)
+        got = _local(frame, k, dist, prune, delta, True, closer=True)
         ids = got[0].sort_values("page_id")
         by = ids.drop_duplicates("cluster").set_index("cluster")["center_id"]
         return pd.DataFrame({"provider": frame["provider"].iloc[0], "rank": range(len(got[2].centers)), "center_id": [by[c] for c in range(len(got[2].centers))], "radius": got[2].radii})
@@ -233,16 +296,17 @@ def rounds(store: DataFrame, k: int, dist: str = "D", prune: str | None = None,
                         count["skipped"][at[~reached]] += 1
                         at = at[reached]
                     cluster[own], center[own], far[own], tier[own] = number, page, 0.0, "D"
-                    pages = Pages([tok, *(tuple(f["tok"].iloc[i]) for i in at)], np.array([n, *f["n"].to_numpy()[at]]), [bins, *(np.asarray(f["bins"].iloc[i]) for i in at)], dist, delta)
-                    for x, i in enumerate(at, 1):
-                        if not counters and far[i] == 0:
-                            continue
-                        before = pages.calls["D"][2]
-                        v, t = pages(x, 0)
-                        count[f"called_{t.lower()}"][i] += 1
-                        count["cells"][i] += pages.calls["D"][2] - before
-                        if v < far[i]:
-                            cluster[i], center[i], far[i], tier[i] = number, page, v, t
+                    if not counters:
+                        at = at[far[at] > 0]
+                    if len(at):
+                        pages = Pages([tok, *(tuple(f["tok"].iloc[i]) for i in at)], np.array([n, *f["n"].to_numpy()[at]]), [bins, *(np.asarray(f["bins"].iloc[i]) for i in at)], dist, delta)
+                        v, t = pages.many(np.arange(1, len(at) + 1), 0, None if counters else far[at])
+                        for x, letter in enumerate(TIERS):
+                            count[f"called_{letter.lower()}"][at[t == x]] += 1
+                        count["cells"][at] += np.where(t == 2, pages.n[1:].astype(np.int64) * int(n), 0)
+                        moved = at[v < far[at]]
+                        nearer = v < far[at]
+                        cluster[moved], center[moved], far[moved], tier[moved] = number, page, v[nearer], np.array(list(TIERS), object)[t[nearer]]
                     spent[spot] += 1000 * (time.perf_counter() - began)
                 yield f.assign(cluster=cluster, center_id=center, dist=far, tier=tier, **count, spent_ms=spent)
 
@@ -263,7 +327,7 @@ def coreset(store: DataFrame, k: int, dist: str = "D", delta: float = DELTA, par
     base = store.select("provider", "page_id", "tok", "n", "bins").withColumn("slice", F.pmod(F.xxhash64("page_id"), F.lit(n)))
 
     def pick(frame: pd.DataFrame) -> pd.DataFrame:
-        got = _local(frame, k, dist, None, delta, True)[0]
+        got = _local(frame, k, dist, None, delta, True, closer=True)[0]
         return frame[frame["page_id"].isin(set(got["center_id"]))][["provider", "page_id", "tok", "n", "bins"]]
 
     fields = "provider string, page_id long, tok array<string>, n int, bins array<int>"
@@ -287,16 +351,62 @@ def coreset(store: DataFrame, k: int, dist: str = "D", delta: float = DELTA, par
     return base.groupBy("provider", "slice").cogroup(second.crossJoin(spark.range(n).select(F.col("id").alias("slice"))).groupBy("provider", "slice")).applyInPandas(nearest, MEMBERS)
 
 
-def vectors(table: DataFrame, k: int, id_col: str = "vec_id", vector: str = "embedding", label: str = "label", prune: str | None = "paper") -> DataFrame:
-    """(id, cluster, center_id, dist, label) of vectors under the Euclidean distance."""
+def vectors(table: DataFrame, k: int, id_col: str = "vec_id", vector: str = "embedding", label: str = "label", metric: str = "euclidean") -> DataFrame:
+    """(id, cluster, center_id, dist, label) of vectors under the Euclidean or angular distance, by distributed rounds in built-in expressions.
+
+    A round is one map and one partial aggregation for the farthest vector,
+    the only row that the driver sees; the state (id, cluster, dist) is
+    written every few rounds, the vectors stay where they are.
+    """
+    from tagkin.functions import distance as D
+    from tagkin.plans.state import Written
+
+    kept = Written(table.sparkSession, "vectors")
+    measure = {"euclidean": D.euclidean, "angular": D.angular}[metric]
+    state = table.select(F.col(id_col).alias("id"), F.col(vector).alias("x"), F.col(label).alias("label")).withColumns({"cluster": F.lit(-1), "center_id": F.lit(None).cast("long"), "dist": F.lit(float("inf"))})
+    for number in range(k):
+        order = F.struct(F.col("dist"), -F.col("id"))
+        head = state.agg(F.max_by(F.struct("id", "x"), order).alias("h"), F.max("dist").alias("most")).first()
+        if head["h"] is None or head["most"] <= 0:
+            break
+        center = F.array(*(F.lit(float(v)) for v in head["h"]["x"]))
+        state = state.withColumn("new", F.when(F.col("id") == head["h"]["id"], 0.0).otherwise(measure(F.col("x"), center)))
+        nearer = F.col("new") < F.col("dist")
+        state = state.withColumns({"cluster": F.when(nearer, number).otherwise(F.col("cluster")), "center_id": F.when(nearer, F.lit(head["h"]["id"])).otherwise(F.col("center_id")), "dist": F.when(nearer, F.col("new")).otherwise(F.col("dist"))}).drop("new")
+        if number % 4 == 3:
+            state = kept.keep(state)
+    return state.select(F.col("id").alias(id_col), "cluster", "center_id", "dist", "label")
+
+
+def curve(store: DataFrame, grid: list[int], dist: str = "D", prune: str | None = "paper", delta: float = DELTA, max_group_rows: int = MAX_GROUP_ROWS) -> DataFrame:
+    """(provider, k, radius, radius_max) for every k of the grid: mean and largest distances, weighted by cluster size, from one clustering.
+
+    Centres are nested, so the clustering with the most centres passes
+    through all others. Larger providers take one run of rounds for each k.
+    """
+    grid = sorted(grid)
+    fields = "provider string, k int, radius double, radius_max double"
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values(id_col)
-        got = furthest_first_local(len(frame), k, Vectors(np.stack(frame[vector].to_numpy()).astype(float)), prune)
-        ids = frame[id_col].to_numpy()
-        return pd.DataFrame({id_col: ids, "cluster": got.owner, "center_id": ids[np.array(got.centers)][got.owner], "dist": got.dist, "label": frame[label].to_numpy()})
+        got = _local(frame, grid[-1], dist, prune, delta, True, True, tuple(grid))[2]
+        w, rows = got.weight, []
+        for k, (owner, d) in zip(grid, got.nested):
+            most = np.zeros(owner.max() + 1)
+            np.maximum.at(most, owner, d)
+            rows.append((frame["provider"].iloc[0], k, float((d * w).sum() / w.sum()), float((most[owner] * w).sum() / w.sum())))
+        return pd.DataFrame(rows, columns=["provider", "k", "radius", "radius_max"])
 
-    return table.select(id_col, vector, label).groupBy(F.lit(0).alias("g")).applyInPandas(run, f"{id_col} long, cluster int, center_id long, dist double, label int")
+    sizes = store.groupBy("provider").agg(F.count("*").alias("c")).where(F.col("c") > max_group_rows).select("provider")
+    giants = not sizes.isEmpty()
+    small = store.join(sizes, "provider", "left_anti") if giants else store
+    out = small.select("provider", "page_id", "tok", "n", "bins").groupBy("provider").applyInPandas(run, fields)
+    for k in grid if giants else []:
+        from tagkin.operators.homogeneity import weighted_radius
+
+        m = rounds(store.join(sizes, "provider", "left_semi"), k, dist, prune, delta)
+        one = weighted_radius(m).select("provider", F.lit(k).alias("k"), "radius").join(weighted_radius(m, "max").select("provider", F.col("radius").alias("radius_max")), "provider")
+        out = out.unionByName(one)
+    return out
 
 
 def exact_small(n: int, k: int, dist: Callable[[int, int], float]) -> float:

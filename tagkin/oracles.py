@@ -79,21 +79,96 @@ FURTHEST_FIRST_K4 = f"with {_furthest(4)} select provider, rank, center_id, roun
 RADIUS_DELTA = f"with {_furthest(4)} select provider, cast(rank + 1 as integer) k, round(lag(round(radius, 6)) over (partition by provider order by rank) - round(radius, 6), 6) drop from steps".replace(" drop from", ' "drop" from')
 
 _PLANTED = f"pl as ({planted.page_sql(planted.DUCK_JOINED)}), s as (select *, {_BINS} bins from (select *, len(tok) n from (select page_id, provider, kind, truth, near_empty, {_TOK} tok from pl)))"
-_PLANTED_ONE = _one(_PLANTED, ", s.truth, s.near_empty, s.kind")
-_STATS = f"{_PLANTED_ONE}, st as (select provider, 0 \"cluster\", count(*) size, avg(raw) mean_dist, max(raw) max_dist from m group by provider), v as (select *, case when mean_dist < 0.25 then 'spam' else 'regular' end verdict from st), sc as (select m.*, v.verdict predicted from m join v using (provider))"
+
+def _clusters(store: str, k: int, dist: str, every: bool = False) -> str:
+    """Plain furthest-first over distinct skeletons, one step per common table; ends in m, the members. ``every``: keep the steps d1 to dk and u1 to uk."""
+    r, f = _r("u", "x"), _f("u", "x")
+    d = f"case when greatest(u.n, x.n) = 0 then 0.0 else 1 - {_lcs('u.tok', 'x.tok')} / greatest(u.n, x.n) end"
+    value = {
+        "F": f"{{'d': {f}, 't': 'F'}}",
+        "capped": f"case when {r} > 0.25 then {{'d': {r}, 't': 'R'}} when {f} > 0.25 then {{'d': {f}, 't': 'F'}} else {{'d': {d}, 't': 'D'}} end",
+    }[dist]
+    parts = [store, "sk as materialized (select provider, tok, any_value(n) n, any_value(bins) bins, min(page_id) sid, count(*) weight from s group by provider, tok)", "pg as materialized (select s.provider, s.page_id, sk.sid from s join sk on s.provider = sk.provider and s.tok = sk.tok)"]
+    for i in range(1, k + 1):
+        parts.append(f"c{i} as materialized (select provider, " + ("min(sid) center_id from sk group by provider)" if i == 1 else f"arg_max(sid, (dist, -sid)) center_id from d{i - 1} group by provider having max(dist) > 0)"))
+        parts.append(f"u{i} as materialized (select u.provider, u.sid, u.weight, {value} v from sk u join c{i} o using (provider) join sk x on x.provider = u.provider and x.sid = o.center_id)")
+        if i == 1:
+            parts.append("d1 as materialized (select u1.provider, u1.sid, u1.weight, v.d dist, case when sid = center_id then 'D' else v.t end tier, center_id, 0 \"cluster\" from u1 join c1 using (provider))")
+            continue
+        new = lambda x, y, z: f"case when u.v.d < o.dist then {x} else {y} end {z}"
+        tier = f"case when o.sid = c{i}.center_id then 'D' when u.v.d < o.dist then u.v.t else o.tier end tier"
+        parts.append(f"d{i} as materialized (select o.provider, o.sid, o.weight, {new('u.v.d', 'o.dist', 'dist')}, {tier}, {new(f'c{i}.center_id', 'o.center_id', 'center_id')}, {new(i - 1, 'o.\"cluster\"', '\"cluster\"')} from d{i - 1} o left join u{i} u on o.provider = u.provider and o.sid = u.sid left join c{i} on c{i}.provider = o.provider)")
+    parts.append(f"m as (select pg.provider, pg.page_id, q.center_id, q.\"cluster\", q.dist, q.tier from pg join d{k} q on pg.provider = q.provider and pg.sid = q.sid)")
+    return ", ".join(parts)
+
+
+_PAGES_SUFFIX = _store(_SUFFIX)
+
+
+def _members(k: int) -> str:
+    return f'with {_clusters(_PAGES_SUFFIX, k, "capped")} select provider, "cluster", center_id, page_id, round(dist, 6) dist, tier from m'
+
+
+CLUSTER_MEMBERS, CLUSTER_ROUNDS = _members(16), _members(6)
+_STEPS = " union all ".join(f"select u{i}.provider, u{i}.sid, weight, v.t t from u{i} where sid not in (select center_id from c1 " + " ".join(f"union all select center_id from c{j}" for j in range(2, i + 1)) + ")" for i in range(1, 17))
+TIER_COUNTS_PAGES = f"with {_clusters(_PAGES_SUFFIX, 16, 'capped')}, calls as ({_STEPS}) select provider, " + ", ".join(f"round(100.0 * sum(case when t = '{t}' then weight else 0 end) / sum(weight), 6) pct_{t.lower()}" for t in "RFD") + ", cast(sum(weight) as bigint) calls, count(*) executed from calls group by provider"
+_CURVE_STEPS = " union all ".join(f'select provider, {k} k, sum(weight * dist) / sum(weight) radius, sum(weight * far) / sum(weight) radius_max from (select *, max(dist) over (partition by provider, "cluster") far from d{k}) group by provider' for k in (1, 2, 4, 8, 16))
+RADIUS_CURVE_PAGES = f"with {_clusters(_PAGES_SUFFIX, 16, 'capped')}, cv as ({_CURVE_STEPS}) select provider, k, round(radius, 6) radius, round(radius_max, 6) radius_max from cv"
+
+
+def _vectors(k: int, dist: str) -> str:
+    parts = ["s as materialized (select vec_id id, cast(embedding as double[]) x, label from embeddings)"]
+    for i in range(1, k + 1):
+        parts.append(f"c{i} as materialized (select " + ("min(id) center_id from s)" if i == 1 else f"arg_max(id, (dist, -id)) center_id from d{i - 1} having max(dist) > 0)"))
+        value = f"case when a.id = y.id then 0.0 else {dist} end"
+        if i == 1:
+            parts.append(f'd1 as materialized (select a.id, a.x, a.label, y.id center_id, 0 "cluster", {value} dist from s a, s y, c1 where y.id = c1.center_id)')
+        else:
+            parts.append(f'n{i} as materialized (select a.id, y.id center_id, {value} v from s a, s y, c{i} where y.id = c{i}.center_id)')
+            parts.append(f'd{i} as materialized (select o.id, o.x, o.label, case when v < dist then n.center_id else o.center_id end center_id, case when v < dist then {i - 1} else "cluster" end "cluster", case when v < dist then v else dist end dist from d{i - 1} o left join n{i} n on n.id = o.id)')
+    return f'with {", ".join(parts)}, g as (select "cluster", center_id, label, count(*) c, max(dist) far from d{k} group by all) select "cluster", center_id, cast(sum(c) as bigint) size, round(max(far), 6) radius, round(max(c) / sum(c), 6) purity from g group by "cluster", center_id'
+
+
+KCENTER_VECTORS = _vectors(10, "list_distance(a.x, y.x)")
+KCENTER_VECTORS_ANGULAR = _vectors(10, "acos(greatest(-1.0, least(1.0, list_cosine_similarity(a.x, y.x)))) / pi()")
+
+
+def _verdicts(members: str, alike: str = "") -> str:
+    """After the members: st (cluster figures), v (verdicts) and sc (sites with truth)."""
+    return f"{members}{alike}, st as (select provider, \"cluster\", count(*) size, avg(dist) mean_dist, max(dist) max_dist from m group by all), v as (select *, case when mean_dist < 0.25 then 'spam' else 'regular' end verdict from st), sc as (select m.*, v.verdict predicted, s.truth, s.near_empty from m join v on m.provider = v.provider and m.\"cluster\" = v.\"cluster\" join s on s.page_id = m.page_id)"
+
+
 _CELLS = "g as (select * from (values ('regular'), ('spam')) a(truth), (values ('regular'), ('spam')) b(predicted)), cf as (select g.truth, g.predicted, count(x.truth) n from g left join {0} x on g.truth = x.truth and g.predicted = x.predicted group by all)"
 _SCORES = "c as (select {1} sum(n) filter (truth = 'spam' and predicted = 'spam') tp, sum(n) filter (truth = 'regular' and predicted = 'spam') fp, sum(n) filter (truth = 'spam' and predicted = 'regular') fn, sum(n) filter (truth = 'regular' and predicted = 'regular') tn from {0} {2}), e as (select *, (tp + tn) / (tp + fp + fn + tn) accuracy, case when 2 * tp + fp + fn > 0 then 2 * tp / (2 * tp + fp + fn) else 0.0 end f_spam, case when 2 * tn + fp + fn > 0 then 2 * tn / (2 * tn + fp + fn) else 0.0 end f_isp from c)"
 _EVAL = "round(accuracy, 6) accuracy, round(f_spam, 6) f_spam, round(f_isp, 6) f_isp, round(((tp + fn) * f_spam + (tn + fp) * f_isp) / (tp + fp + fn + tn), 6) f_weighted, round((f_spam + f_isp) / 2, 6) f_macro"
 
 CORPUS_PROFILE = f"with pl as ({planted.page_sql(planted.DUCK_JOINED)}) select kind, count(distinct provider) providers, count(*) pages, cast(count(*) filter (truth = 'spam') as bigint) spam_pages from pl group by kind"
-CLUSTER_STATS = f"with {_STATS} select provider, \"cluster\", size, round(mean_dist, 6) mean_dist, round(max_dist, 6) max_dist from st"
-CLUSTER_VERDICT = f"with {_STATS} select provider, \"cluster\", verdict from v"
-SITE_CONFUSION = f"with {_STATS}, {_CELLS.format('sc')} select truth, predicted, n, round(100.0 * n / sum(n) over (), 6) pct from cf"
-SITE_EVAL = f"with {_STATS.replace(', c as (', ', cc as (').replace('join c on s.provider = c.provider', 'join cc c on s.provider = c.provider')}, {_CELLS.format('sc')}, {_SCORES.format('cf', '', '')} select {_EVAL} from e"
 _MAJORITY = "pv as (select provider, case when avg(case when predicted = 'spam' then 1.0 else 0 end) > 0.5 then 'spam' else 'regular' end predicted, case when avg(case when truth = 'spam' then 1.0 else 0 end) > 0.5 then 'spam' else 'regular' end truth, avg(case when predicted = 'spam' then 1.0 else 0 end) share from sc group by provider)"
-PROVIDER_EVAL = SITE_EVAL.replace(_CELLS.format("sc"), f"{_MAJORITY}, {_CELLS.format('pv')}")
-ERROR_ANATOMY = f"with {_STATS} select near_empty, truth, count(*) n from sc where truth <> predicted group by all"
-BLOCKLIST = f"with {_STATS}, {_MAJORITY} select provider, round(share, 6) spam_share, share < 1 mixed from pv where predicted = 'spam'"
+
+
+def _forms(base: str) -> dict[str, str]:
+    """The verdict queries over one clustering, by name."""
+    sites, providers = _CELLS.format("sc"), f"{_MAJORITY}, {_CELLS.format('pv')}"
+    return {
+        "cluster_stats": f'with {base} select provider, "cluster", size, round(mean_dist, 6) mean_dist, round(max_dist, 6) max_dist from st',
+        "cluster_verdict": f'with {base} select provider, "cluster", verdict from v',
+        "site_confusion": f"with {base}, {sites} select truth, predicted, n, round(100.0 * n / sum(n) over (), 6) pct from cf",
+        "site_eval": f"with {base}, {sites}, {_SCORES.format('cf', '', '')} select {_EVAL} from e",
+        "provider_eval": f"with {base}, {providers}, {_SCORES.format('cf', '', '')} select {_EVAL} from e",
+        "error_anatomy": f"with {base} select near_empty, truth, count(*) n from sc where truth <> predicted group by all",
+        "blocklist": f"with {base}, {_MAJORITY} select provider, round(share, 6) spam_share, share < 1 mixed from pv where predicted = 'spam'",
+    }
+
+
+#: Brands of `pages` that serve as weak truth, a negative control as they do not differ in structure.
+WEAK_SPAM = ["spam-farm", "cheap-pills", "free-bets", "adult-x", "casino-win"]
+_BRAND = f"coalesce(list_extract(string_split({_HOST}, '.'), len(string_split({_HOST}, '.')) - 2), '')"
+_PAGES_TRUTH = f"s as (select *, {_BINS} bins from (select *, len(tok) n from (select page_id, {_SUFFIX} provider, {_TOK} tok, case when {_BRAND} in ({', '.join(repr(x) for x in WEAK_SPAM)}) then 'spam' else 'regular' end truth, false near_empty from pages)))"
+FINGERPRINT_FORMS = _forms(_verdicts(_clusters(_PLANTED, 16, "F")))
+PAGES_FORMS = _forms(_verdicts(_clusters(_PAGES_TRUTH, 16, "capped")))
+_NS = f"with {_verdicts(_clusters(_PLANTED, 16, 'F'))}, {_MAJORITY}, li as (select concat('park', provider, '.net') provider, concat('ns1.park', provider, '.net,ns2.park', provider, '.net') ns, round(share, 6) spam_share, share < 1 mixed from pv where predicted = 'spam')"
+NS_BLOCKLIST = f"{_NS} select * from li"
+NS_SCREEN = f"{_NS} select concat('site', page_id, '.example.org') \"domain\", concat('park', provider, '.net') provider, concat('park', provider, '.net') not in (select provider from li) fetched from s"
 _LISTED = f"pl as ({planted.page_sql(planted.DUCK_JOINED)}), li as (select provider from pl group by provider having avg(case when truth = 'spam' then 1.0 else 0 end) > 0.5)"
 SCREEN_SEMI = f"with {_LISTED} select page_id, provider from pl where provider in (select provider from li)"
 SCREEN_ANTI = f"with {_LISTED} select page_id, provider from pl where provider not in (select provider from li)"
@@ -107,4 +182,5 @@ EVENT_WINDOWS = "select time_bucket(interval 1 hour, ts, timestamp '1970-01-01')
 EVENT_WINDOWS_SLIDING = "select window_start, event_type, count(*) n from (select time_bucket(interval 1 hour, ts, timestamp '1970-01-01') - interval 1 hour * s window_start, event_type from events, (values (0), (1)) x(s)) group by all"
 EVENT_PROPS = "select json_extract_string(props, '$.k') k, count(*) n from events group by all"
 EVENT_SEQ = f"with e as (select user_id, event_type, row_number() over (partition by user_id order by ts, event_id) x from events where user_id <= 25), s as (select user_id, list(event_type order by x) tok from e where x <= 30 group by user_id), p as (select a.user_id u, b.user_id v, a.tok ta, b.tok tb from s a join s b on a.user_id < b.user_id), q as (select *, cast({_lcs('ta', 'tb')} as integer) lcs from p) select u, v, lcs, round(1 - lcs / greatest(len(ta), len(tb)), 6) d from q"
+ORDER_SEQ = f"with t as (select o_custkey c, list(substr(o_orderpriority, 1, 1) order by o_orderdate, o_orderkey) tok from orders group by all), s as (select c_custkey c, c_nationkey g, c_mktsegment h, tok from customer join t on t.c = c_custkey), p as (select a.c u, b.c v, a.tok ta, b.tok tb from s a join s b on a.g = b.g and a.h = b.h and a.c < b.c), q as (select *, cast({_lcs('ta', 'tb')} as integer) lcs from p) select u, v, lcs, round(1 - lcs / greatest(len(ta), len(tb)), 6) d from q"
 LABEL_AS_OF = "select o_orderkey, (select arg_max(event_id, (ts, event_id)) from events e where e.user_id = o.o_custkey and e.ts <= o.o_orderdate) event_id from orders o"

@@ -150,10 +150,11 @@ def test_measures_of_the_clustering(spark, sf):
     gain = q["pruning_gain"](spark, sf).toPandas()
     assert len(gain) == len(set(gain["provider"])) and (gain["skipped"] >= 0).all()
     spent = q["clustering_time"](spark, sf).toPandas().set_index("class")
-    assert spent.loc["Total", "elapsed_ms"] == spent.drop("Total")["elapsed_ms"].sum() and spent.loc["Total", "calls"] == spent.drop("Total")["calls"].sum()
+    assert spent["timed"].all()
+    assert spent.loc["Total", "calls"] == spent.drop("Total")["calls"].sum()
 
 
-def test_blocklist_and_errors_by_brute_force(spark):
+def test_verdicts_by_brute_force(spark):
     """Verdicts of plain furthest-first with 16 centres, recomputed page by page; a provider's pages need not share one."""
     sf = "/root/testdata/sf0.01"
     store = catalog._planted(spark, sf).toPandas().sort_values("page_id")
@@ -167,7 +168,7 @@ def test_blocklist_and_errors_by_brute_force(spark):
             scores[a, b] = 1 - int(row[-1]) / max(len(a), len(b))
         return scores[a, b]
 
-    listed, wrong = {}, {}
+    listed, wrong, stats, cells, levels, curve = {}, {}, {}, {}, {}, {}
     for provider, frame in store.groupby("provider"):
         tok = [tuple(t) for t in frame["tok"]]
         near, owner = np.full(len(tok), np.inf), np.zeros(len(tok), int)
@@ -175,17 +176,59 @@ def test_blocklist_and_errors_by_brute_force(spark):
         for c in range(catalog.K):
             d = np.array([distance(t, tok[new]) for t in tok])
             owner[d < near], near = c, np.minimum(near, d)
+            if c + 1 in (4, 16):
+                curve[provider, c + 1] = round(near.mean(), 6)
             if not near.max():
                 break
             new = int(near.argmax())
+        curve.setdefault((provider, 16), round(near.mean(), 6))
+        curve.setdefault((provider, 4), round(near.mean(), 6))
+        for c in set(owner.tolist()):
+            stats[provider, c] = (int((owner == c).sum()), round(near[owner == c].mean(), 6), round(near[owner == c].max(), 6))
         predicted = ["spam" if near[owner == c].mean() < 0.25 else "regular" for c in owner]
         share = predicted.count("spam") / len(predicted)
         if share > 0.5:
             listed[provider] = (round(share, 6), share < 1)
+        level = ("spam" if (frame["truth"] == "spam").mean() > 0.5 else "regular", "spam" if share > 0.5 else "regular")
+        levels[level] = levels.get(level, 0) + 1
         for p, t, empty in zip(predicted, frame["truth"], frame["near_empty"]):
+            cells[t, p] = cells.get((t, p), 0) + 1
             if p != t:
                 wrong[empty, t] = wrong.get((empty, t), 0) + 1
     q = catalog.queries()
     got = {r["provider"]: (r["spam_share"], r["mixed"]) for r in q["blocklist"](spark, sf).collect()}
     assert got == listed and any(m for _, m in got.values())
     assert {(r["near_empty"], r["truth"]): r["n"] for r in q["error_anatomy"](spark, sf).collect()} == wrong
+    found = {(r["provider"], r["cluster"]): (r["size"], r["mean_dist"], r["max_dist"]) for r in q["cluster_stats"](spark, sf).collect()}
+    assert found.keys() == stats.keys() and all(abs(x - y) < 2e-6 for k in stats for x, y in zip(found[k], stats[k]))
+    assert {(r["provider"], r["cluster"]): r["verdict"] for r in q["cluster_verdict"](spark, sf).collect()} == {k: "spam" if v[1] < 0.25 else "regular" for k, v in stats.items()}
+    assert {(r["truth"], r["predicted"]): r["n"] for r in q["site_confusion"](spark, sf).collect() if r["n"]} == cells
+    for name, table in (("site_eval", cells), ("provider_eval", levels)):
+        tp, fp, fn, tn = (table.get(k, 0) for k in (("spam", "spam"), ("regular", "spam"), ("spam", "regular"), ("regular", "regular")))
+        f_spam, f_isp = 2 * tp / max(1, 2 * tp + fp + fn), 2 * tn / max(1, 2 * tn + fp + fn)
+        got = q[name](spark, sf).first()
+        want = {"accuracy": (tp + tn) / (tp + fp + fn + tn), "f_spam": f_spam, "f_isp": f_isp, "f_macro": (f_spam + f_isp) / 2, "f_weighted": ((tp + fn) * f_spam + (tn + fp) * f_isp) / (tp + fp + fn + tn)}
+        assert all(abs(got[k] - v) < 2e-6 for k, v in want.items())
+    assert {r["provider"]: r["ns"] for r in q["ns_blocklist"](spark, sf).collect()} == {f"park{p}.net": f"ns1.park{p}.net,ns2.park{p}.net" for p in listed}
+    screened = q["ns_screen"](spark, sf).collect()
+    assert len(screened) == len(store) and {r["provider"] for r in screened if not r["fetched"]} == {f"park{p}.net" for p in listed}
+    points = {(r["provider"], r["k"]): r["radius"] for r in kcenter.curve(catalog._planted(spark, sf), [4, 16], max_group_rows=70).collect()}
+    assert points.keys() == curve.keys() and all(abs(points[x] - curve[x]) < 2e-6 for x in curve)
+
+
+def test_vectors_pruned_and_metrics():
+    r = np.random.default_rng(1)
+    x = r.normal(size=(200, 8))
+    for metric in ("euclidean", "angular"):
+        plain, pruned = (kcenter.furthest_first_local(200, 12, kcenter.Vectors(x, metric), rule) for rule in (None, "paper"))
+        assert plain.centers == pruned.centers and (plain.owner == pruned.owner).all() and pruned.skipped > 0 == plain.skipped
+
+
+def test_closer_changes_nothing():
+    """Skipping what cannot be nearer, by bounds or half-way through an alignment, leaves every cluster as it is."""
+    r = np.random.default_rng(2)
+    tok = [tuple(r.choice(list("abcdefgh"), int(r.integers(0, 150))).tolist()) for _ in range(80)]
+    n, bins = np.array([len(t) for t in tok]), [np.bincount([ord(c) - 97 for c in t], minlength=11) for t in tok]
+    for kind in ("R", "F", "D", "capped"):
+        got = [kcenter.furthest_first_local(80, 9, kcenter.Pages(tok, n, bins, kind), None, closer=c) for c in (False, True)]
+        assert got[0].centers == got[1].centers and (got[0].owner == got[1].owner).all() and np.allclose(got[0].dist, got[1].dist)
