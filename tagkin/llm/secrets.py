@@ -126,14 +126,16 @@ def cuts(found: DataFrame, false_share: float = FALSE_SHARE) -> dict[tuple[str,
 def scan(docs: DataFrame, text_col: str = "text", false_share: float = FALSE_SHARE) -> DataFrame:
     """All columns of ``docs``, ``base`` and ``spans``: arrays of (kind, start, stop), by start and kind.
 
-    Null and empty texts have no spans; repeated rows give equal rows; columns
-    of the names added are replaced. Offsets count code points. Kinds:
+    Null and empty texts have no spans, an empty table gives no rows; repeated
+    rows give equal rows; columns of the two result names are replaced, all
+    others stay whatever their name. Offsets count code points; a very long
+    text is held by one task. Kinds:
     assign, access, hex (fixed formats), random (the battery; a token that
     overlaps a fixed format is left to that).
     """
     text = "_text"
-    docs = docs.drop("base", "spans", "_text", "_p", "_v", "random_")
-    work = docs.withColumn(text, F.coalesce(F.col(text_col), F.lit("")))
+    docs = docs.drop("base", "spans")
+    work = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("_row"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias(text))
     cut = cuts(candidates(work.select(text), text), false_share)
     work = candidates(work, text)
     t = F.col(text)
@@ -155,7 +157,7 @@ def scan(docs: DataFrame, text_col: str = "text", false_share: float = FALSE_SHA
 
     added = F.transform(F.filter(more, random), lambda x: F.struct(F.lit("random").alias("kind"), x["start"].alias("start"), x["stop"].alias("stop")))
     work = work.withColumn("spans", S.in_order(F.concat("base", added), KINDS))
-    return work.select(*docs.columns, "base", "spans")
+    return work.select("_row.*", "base", "spans")
 
 
 def digest(found: DataFrame, id_col: str = "doc_id") -> DataFrame:

@@ -94,7 +94,28 @@ def test_trees():
     yes = np.where((cells[:, 0] > 1) & (cells[:, 1] > 1), 90, 10).astype(float)
     model = pii.fit(cells, yes, np.full(16, 100.0), yes, np.full(16, 100.0))
     m = model.margin(cells)
-    assert m[yes == 90].min() > m[yes == 10].max() and model.threshold is None
+    assert m[yes == 90].min() > m[yes == 10].max() and model.thresholds == [None] * 3
+
+
+#: Lines unlike those of the training patterns: (text, personal value or none).
+UNSEEN = [
+    ("Ring us, tel. (555) 123-4567!", "(555) 123-4567"), ("Please call 555-987-6543 before noon", "555-987-6543"), ("Mobil: 0171 555 1234", "0171 555 1234"), ("fax 030/1234567", "030/1234567"), ("phone 555 867 5309 rings", "555 867 5309"),
+    ("His SSN was 078-05-1120, he said", "078-05-1120"), ("passport 123456789, valid", "123456789"), ("contact anna.smith (at) mailhouse.com", "anna.smith (at) mailhouse.com"), ("bob [at] uni.edu answers", "bob [at] uni.edu"), ("write: kim99(at)post.org", "kim99(at)post.org"),
+    ("IBAN DE44500105175407324931", "DE44500105175407324931"), ("the account GB29NWBK60161331926819 is new", "GB29NWBK60161331926819"), ("account FR1420041010050500013", "FR1420041010050500013"),
+    ("Order 20394857 left the house", None), ("From 1987 1992 until then", None), ("Version 2.0.14 1 is out", None), ("ISBN 978-3-16-148410-0", None), ("It cost 199.90 249.90 each", None), ("Machine AB12CDEFGH345678 stopped", None),
+    ("On 12-05-2019 it rained", None), ("we looked (at) the.end of it", None), ("1048576000 bytes were written", None), ("the lines 100-200 300", None), ("a batch 88-1234-77 came", None), ("Team scored (12) 100/200 there", None), ("2021/05/06 10.30 was noted", None),
+]
+
+
+def test_pii_added_spans(spark, tmp_path):
+    """Spans beyond the strict formats on lines that no training pattern makes: recall and precision."""
+    spark.createDataFrame([(i, t) for i, (t, _) in enumerate(UNSEEN)], "doc_id long, text string").write.parquet(str(tmp_path / "t"))
+    found = {r["doc_id"]: [r["text"][x["start"] : x["stop"]] for x in r["spans"] if x["kind"] in pii.ADDED] for r in pii.scan(spark.read.parquet(str(tmp_path / "t"))).collect()}
+    hit = [i for i, (t, v) in enumerate(UNSEEN) if v and any(v in x or x in v and len(x) > len(v) * 0.8 for x in found[i])]
+    false = [t for i, (t, v) in enumerate(UNSEEN) if not v and found[i]]
+    personal = sum(v is not None for _, v in UNSEEN)
+    print("pii added: recall", len(hit) / personal, "precision", len(hit) / (len(hit) + len(false)), [t for i, (t, v) in enumerate(UNSEEN) if v and i not in hit], false)
+    assert len(hit) >= 0.8 * personal and len(hit) >= 0.9 * (len(hit) + len(false))
 
 
 def test_neardup(spark, sf):
