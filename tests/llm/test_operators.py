@@ -1,6 +1,7 @@
 """The training-data operators against brute force, oracles and round trips, and on odd inputs."""
 
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -62,6 +63,50 @@ def test_secrets(spark, sf, tmp_path):
     assert sum("random:4:34" in found[i] for i in range(60)) > 45 and "random" not in found[60]
 
 
+def p_by_hand(value):
+    """The battery in plain Python: encoding, chi-squared, runs and lag-one correlation, the smallest p three times."""
+    enc = next((n, a) for n, pattern, a in secrets.ENCODINGS if re.match(pattern, value))
+    text = value.lower() if enc[0] == "hex" else value.rstrip("=")
+    size, x = len(enc[1]), [enc[1].index(c) for c in text]
+    n = len(x)
+    tail = lambda z: 1 / (1 + math.exp(1.5976 * max(-9, min(9, z)) + 0.070566 * max(-9, min(9, z)) ** 3))
+    chi = max(0.0, sum((x.count(s) - n / size) ** 2 / (n / size) for s in range(size)))
+    z_chi = ((chi / (size - 1)) ** (1 / 3) - (1 - 2 / (9 * (size - 1)))) / math.sqrt(2 / (9 * (size - 1)))
+    up = [v >= size / 2 for v in x]
+    runs, n1 = 1 + sum(a != b for a, b in zip(up, up[1:])), sum(up)
+    mean = 2 * n1 * (n - n1) / n + 1
+    spread = (mean - 1) * (mean - 2) / (n - 1)
+    z_runs = (runs - mean) / math.sqrt(spread) if spread > 0 else 9.0
+    m = sum(x) / n
+    total = sum((v - m) ** 2 for v in x)
+    z_serial = (sum((a - m) * (b - m) for a, b in zip(x, x[1:])) / total + 1 / n) * math.sqrt(n) if total else 9.0
+    return enc[0], min(1.0, 3 * min(tail(z_chi), 2 * tail(abs(z_runs)), 2 * tail(abs(z_serial))))
+
+
+def test_secrets_added_spans(spark, tmp_path):
+    """p-values by hand, and recall and precision of the battery where random and made-up long tokens stand in equal numbers."""
+    r = random.Random(11)
+    sets = ["0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"]
+    # Of hexadecimal, the capitals: small letters are a strict format.
+    random_ = ["".join(r.choice(sets[i % 3]) for _ in range(r.randint(30, 60))) for i in range(300)]
+    random_ = [t.upper() if i % 3 == 0 else t for i, t in enumerate(random_)]
+    words = ["user", "order", "table", "report", "page", "index", "final", "draft", "north", "summer"]
+    made = [("_" if i % 2 else "-").join(f"{r.choice(words)}{r.randint(1, 9)}" for _ in range(r.randint(5, 8))) for i in range(150)] + ["".join(f"{r.choice(words).title()}{r.randint(0, 9)}" for _ in range(6)) for _ in range(150)]
+    spark.createDataFrame([(i, f"so {t} ends") for i, t in enumerate(random_ + made)], "doc_id long, text string").write.parquet(str(tmp_path / "t"))
+    docs = spark.read.parquet(str(tmp_path / "t"))
+    seen = 0
+    for x in secrets.candidates(docs, "text").collect():
+        for c in x["random_"] or []:
+            enc, p = p_by_hand(x["text"][c["start"] : c["stop"]])
+            assert c["enc"] == enc and abs(c["p"] - p) < 1e-6
+            seen += 1
+    assert seen > 500
+    hit = {x["doc_id"] for x in secrets.scan(docs).collect() if any(y["kind"] == "random" for y in x["spans"])}
+    true, false = len([i for i in hit if i < 300]), len([i for i in hit if i >= 300])
+    print("secrets added: recall", true / 300, "precision", true / max(1, true + false))
+    assert true >= 0.8 * 300 and true >= 0.9 * (true + false)
+
+
 def luhn(d):
     return sum((lambda v: v // 10 + v % 10)(int(c) * (1 + i % 2)) for i, c in enumerate(reversed(d))) % 10 == 0
 
@@ -289,6 +334,51 @@ def test_licenses(spark, sf):
             assert "mit-text" in r["labels"] and r["n_base"] == 2
 
 
+def test_licenses_added_labels(spark):
+    """Notices with words dropped, put in or broken over commented lines, and texts of the same words that are no notice."""
+    r = random.Random(5)
+    data, want = [], {}
+    for label, text, keys in licenses.TEMPLATES:
+        held = {w for k in keys for w in k.split()}
+        for way in range(6):
+            w = text.split()
+            if way in (1, 3):
+                w.pop(r.choice([i for i, x in enumerate(w) if x not in held]))
+            if way in (2, 3):
+                w.insert(r.choice([0, len(w)]), "indeed")
+            if way == 4:
+                w = [x.upper() for x in w]
+            body = "\n# ".join(" ".join(w[i : i + 7]) for i in range(0, len(w), 7)) if way >= 3 and not any(k not in " ".join(w).lower() for k in keys) else ", ".join([" ".join(w)])
+            want[len(data)] = label
+            data.append((len(data), f"some words before. {body}; and after"))
+        for way in range(4):
+            w = text.split()
+            r.shuffle(w)
+            data.append((len(data), " ".join(w) if way < 2 else " and then ".join([*keys, "nothing more"])))
+    found = {x["doc_id"]: set(x["labels"]) - set(licenses.BASE_PHRASES.values()) for x in licenses.scan(spark.createDataFrame(data, "doc_id long, text string")).collect()}
+    true = sum(want[i] in found[i] for i in want)
+    false = sum(len(found[i] - {want.get(i)}) for i in found)
+    print("licenses added: recall", true / len(want), "precision", true / max(1, true + false))
+    assert true >= 0.9 * len(want) and true >= 0.9 * (true + false)
+
+
+def test_bpe_query_on_documents(spark):
+    """Every document of sf0.01 as the tokenizers library has it."""
+    from tagkin._tokenizer_assets import path
+    from tokenizers import Tokenizer
+
+    sf = "/root/testdata/sf0.01"
+    theirs = Tokenizer.from_file(path("byte_bpe_50k.json"))
+    theirs.no_truncation(), theirs.no_padding()
+    texts = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    got = registry.queries()["op8_bpe"](spark, sf).collect()
+    assert len(got) == len(texts)
+    for r in got:
+        ids = theirs.encode(texts[r["doc_id"]], add_special_tokens=False).ids
+        back = theirs.decode(ids, skip_special_tokens=False)
+        assert (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) == (len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(back.encode()).hexdigest())
+
+
 def test_bpe():
     from tagkin._tokenizer_assets import path
     from tokenizers import Tokenizer
