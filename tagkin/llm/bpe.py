@@ -11,11 +11,15 @@ right spine of ``u`` and y on the left spine of ``v``, came before both were
 taken up into larger tokens. ``Automaton.arc`` looks that up in the table of
 gadget times and remembers the answer.
 
-Encoding runs the automaton over the bytes of a pre-split word, longest arc
-first. For every prefix there is one token that can come last, so a place
-that turns out to lead nowhere is marked and never entered again, and the
-run stays linear. Decoding follows the arcs of the ids and emits their
-labels.
+Encoding is table-driven and never goes back. The labels form a second table,
+from a state of the bytes read to the next by one byte: a state stands for the
+longest end of what was read that begins a label, and names the labels that
+end here, longest first. Every prefix of a word has exactly one sequence of
+tokens, so one of those labels has an arc from the token that ends where it
+begins; that one is noted for the place, and after the last byte the notes are
+read back from the end. Both tables fill as they are used: transitions that
+fall back to shorter ends are entered under the state they started from, arcs
+under their pair. Decoding follows the arcs of the ids and emits their labels.
 """
 
 from __future__ import annotations
@@ -37,6 +41,7 @@ PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 NEVER = 1 << 60
 CACHE_WORDS = 300_000
 CACHE_ARCS = 1_000_000
+MOST_STEPS = 400_000
 
 
 def _byte_symbols() -> dict[str, int]:
@@ -66,8 +71,7 @@ class Automaton:
             self.left[ab], self.right[ab], self.born[ab] = a, b, time
             self.usable[ab] = True
         self.id_of = {x: i for i, x in enumerate(labels) if self.usable[i]}
-        self.longest = max(map(len, self.id_of), default=1)
-        self.starts = self._starts()
+        self._compile()
 
     def _path(self, u: int, v: int) -> bool:
         """Whether state ``u`` has arc ``v`` after the gadgets attached so far."""
@@ -89,13 +93,32 @@ class Automaton:
             x, until = self.right[x], self.born[x]
         return True
 
-    def _starts(self) -> dict[bytes, tuple[int, ...]]:
-        """By the first three bytes: the lengths of labels that begin so, longest first."""
-        seen: dict[bytes, set[int]] = {}
-        for x in self.id_of:
-            if len(x) > 2:
-                seen.setdefault(x[:3], set()).add(len(x))
-        return {k: (*sorted(s, reverse=True), 2, 1) for k, s in seen.items()}
+    def _compile(self) -> None:
+        """The table over bytes. State s (0: nothing) has ``step[s << 8 | byte]``; ``ends[s]``: the labels that end there as (token, length), longest first."""
+        step: dict[int, int] = {}
+        own, depth, way = [-1], [0], [0]
+        for x, token in self.id_of.items():
+            s = 0
+            for byte in x:
+                key = s << 8 | byte
+                t = step.get(key)
+                if t is None:
+                    t = step[key] = len(own)
+                    own.append(-1), depth.append(depth[s] + 1), way.append(key)
+                s = t
+            own[s] = token
+        # Shorter states come first, so the state to fall back to is ready.
+        back, ends = [0] * len(own), [()] * len(own)
+        self.step, self.back = step, back
+        for s in sorted(range(1, len(own)), key=depth.__getitem__):
+            before, byte = way[s] >> 8, way[s] & 255
+            if before:
+                f = back[before]
+                while (t := step.get(f << 8 | byte)) is None and f:
+                    f = back[f]
+                back[s] = t or 0
+            ends[s] = (((own[s], depth[s]),) if own[s] >= 0 else ()) + ends[back[s]]
+        self.ends = ends
 
     def arc(self, u: int, v: int) -> bool:
         key = u << 20 | v
@@ -111,27 +134,31 @@ class Automaton:
         whole = self.id_of.get(raw)
         if whole is not None:
             return [whole]
-        n, at, last = len(raw), 0, -1
-        get, arc, starts = self.id_of.get, self.arc, self.starts
-        short = (2, 1)
-        ids: list[int] = []
-        left: list[tuple[int, Iterator[int], int]] = []  # where each taken arc began, what else could be tried there, the state before
-        dead: set[int] = set()
-        sizes = iter(starts.get(raw[:3], short))
-        while at < n:
-            for size in sizes:
-                t = get(raw[at : at + size]) if at + size <= n else None
-                if t is not None and at + size not in dead and (last < 0 or arc(last, t)):
-                    left.append((at, sizes, last))
-                    ids.append(t)
-                    at, last = at + size, t
-                    sizes = iter(starts.get(raw[at : at + 3], short))
+        step, back, ends, arcs = self.step, self.back, self.ends, self.arcs
+        last, state = [-1], 0
+        for at, byte in enumerate(raw, 1):
+            key = state << 8 | byte
+            to = step.get(key)
+            if to is None:
+                f = state
+                while to is None and f:
+                    f = back[f]
+                    to = step.get(f << 8 | byte)
+                to = to or 0
+                if len(step) < MOST_STEPS:
+                    step[key] = to
+            state = to
+            for t, size in ends[state]:
+                u = last[at - size]
+                if u < 0 or ((known := arcs.get(u << 20 | t)) is None and self.arc(u, t)) or known:
+                    last.append(t)
                     break
-            else:
-                # One path at most leads to any place, so a place without a way on is dead for good.
-                dead.add(at)
-                ids.pop()
-                at, sizes, last = left.pop()
+        ids: list[int] = []
+        labels, at = self.labels, len(raw)
+        while at:
+            ids.append(last[at])
+            at -= len(labels[last[at]])
+        ids.reverse()
         return ids
 
     def decode(self, ids: np.ndarray) -> bytes:
