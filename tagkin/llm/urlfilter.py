@@ -9,7 +9,9 @@ positive left. Over this universe the first level that says no settles
 membership exactly. Levels are built by distributed aggregation of bit
 words; the first is dimensioned so that about as many false positives are
 left as keys are listed, and later ones halve them, so the whole cascade
-grows with the list and the logarithm of the universe only.
+grows with the list and the logarithm of the universe only. Which keys of the
+universe are listed is found once, while the levels are built; looking a url
+up joins nothing.
 """
 
 from __future__ import annotations
@@ -23,12 +25,14 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tagkin.llm.shared import Scratch
+
 #: The rules, as (verdict, host and path).
 RULES = [("allow", "org/"), ("block", "example.org/es/"), ("block", "example.org/en/1"), ("allow", "com/fr/"), ("block", "com/de/")]
 #: Host labels that the default verdict blocks where no rule fits.
 LABELS = ["spam-farm", "cheap-pills", "free-bets", "adult-x", "casino-win"]
 #: Largest size of one level's bit array; lists that need more go through several cascades, key by key hash.
-MOST_BITS = 1 << 30
+MOST_BITS = 1 << 26
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -45,9 +49,10 @@ def path_of(url: Column) -> Column:
 
 
 def split_url(pages: DataFrame, url_col: str = "url") -> DataFrame:
-    """Adds host and path."""
-    work = pages.drop("host", "path", "_url").withColumn("_url", F.coalesce(F.col(url_col), F.lit("")))
-    return work.withColumns({"host": host_of(F.col("_url")), "path": path_of(F.col("_url"))}).drop("_url")
+    """Adds host and path, in place of columns of these names; all others stay whatever their name."""
+    row = F.struct(*(F.col(f"`{c}`") for c in pages.columns if c.lower() not in ("host", "path"))).alias("_row")
+    work = pages.select(row, F.coalesce(F.col(f"`{url_col}`"), F.lit("")).alias("_url"))
+    return work.select("_row.*", host_of(F.col("_url")).alias("host"), path_of(F.col("_url")).alias("path"))
 
 
 @dataclass
@@ -76,13 +81,11 @@ def _hashes(key: Column) -> tuple[Column, Column]:
 
 
 def _level(keys: DataFrame, number: int, rate: float) -> Level | None:
-    """A Bloom filter of the keys (columns a, b); only its bit words come to the driver. None if there are no keys."""
+    """A Bloom filter of the keys (columns a, b); only its bit words, MOST_BITS at most, come to the driver. None if there are no keys."""
     n = keys.count()
     if not n:
         return None
     bits = max(64, int(-n * math.log(rate) / math.log(2) ** 2) + 1)
-    if bits > MOST_BITS:
-        raise ValueError(f"a level of {bits} bits is beyond {MOST_BITS}; split the list by key hash")
     bits = -(-bits // 64) * 64
     hashes = max(1, round(bits / n * math.log(2)))
 
@@ -118,45 +121,60 @@ def _passing(spark: SparkSession, levels: list[Level]):
 
 
 class Cascade:
-    """``member`` is true exactly for the listed keys, for keys of the universe it was built over."""
+    """``member`` is true exactly for the listed keys, for keys of the universe it was built over. One list of levels for each part of the keys, by their first hash."""
 
-    def __init__(self, levels: list[Level]):
-        self.levels = levels
+    def __init__(self, parts: list[list[Level]]):
+        self.parts = parts
 
     def member(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """From the two hashes of each key. Odd depth: the last level to say yes encodes listed keys."""
-        depth, alive = np.zeros(len(a), np.int32), np.ones(len(a), bool)
-        for number, level in enumerate(self.levels):
-            alive = alive & level.test(a, b, number)
-            depth += alive
-        return depth % 2 == 1
+        out, part = np.zeros(len(a), bool), a % np.uint64(len(self.parts))
+        for p, levels in enumerate(self.parts):
+            here = np.flatnonzero(part == p)
+            x, y, depth, alive = a[here], b[here], np.zeros(len(here), np.int32), np.ones(len(here), bool)
+            for number, level in enumerate(levels):
+                alive = alive & level.test(x, y, number)
+                depth += alive
+            out[here] = depth % 2 == 1
+        return out
 
 
 def build(universe: DataFrame, listed: DataFrame) -> Cascade:
     """A cascade over ``universe`` for ``listed`` (one column ``key`` each; listed keys outside the universe do not matter).
 
-    Null keys are ignored, repeated keys count once.
+    Null keys are ignored, repeated keys count once; nothing listed, or no
+    universe, has no levels and no member. A list that needs more than
+    MOST_BITS is split by key hash, each part with levels of its own.
     """
     spark = universe.sparkSession
     listed = listed.where("key is not null").distinct()
     both = universe.where("key is not null").distinct().join(listed.withColumn("listed", F.lit(True)), "key", "left")
-    keys = both.select(*(h.alias(n) for n, h in zip("ab", _hashes(F.col("key")))), F.coalesce("listed", F.lit(False)).alias("listed")).persist()
-    try:
-        sizes = {r["listed"]: r["n"] for r in keys.groupBy("listed").agg(F.count("*").alias("n")).collect()}
-        yes, no = sizes.get(True, 0), sizes.get(False, 0)
-        levels: list[Level] = []
-        if yes:
-            rate = min(0.5, max(1e-6, yes / max(no, 1) / math.sqrt(2)))
-            left = keys.where("listed")
-            while (level := _level(left, len(levels), rate)) is not None:
-                levels.append(level)
-                side = len(levels) % 2 == 0
-                # The other side's keys that every level so far lets through go into the next level.
-                left = keys.where(F.col("listed") == side).where(_passing(spark, levels)("a", "b") == len(levels))
-                rate = 0.5
-    finally:
-        keys.unpersist()
-    return Cascade(levels)
+    keys = Scratch(spark, "cascade").keep(both.select(*(h.alias(n) for n, h in zip("ab", _hashes(F.col("key")))), F.coalesce("listed", F.lit(False)).alias("listed")), "keys")
+    sizes = {r["listed"]: r["n"] for r in keys.groupBy("listed").agg(F.count("*").alias("n")).collect()}
+    yes, no = sizes.get(True, 0), sizes.get(False, 0)
+    if not yes:
+        return Cascade([[]])
+    first = min(0.5, max(1e-6, yes / max(no, 1) / math.sqrt(2)))
+    # An eighth more room, as hashes don't split evenly.
+    parts = max(1, math.ceil(1.125 * -yes * math.log(first) / math.log(2) ** 2 / MOST_BITS))
+    return Cascade([_levels(spark, keys if parts == 1 else keys.where(_part(F.col("a"), parts) == p), first) for p in range(parts)])
+
+
+def _part(a: Column, parts: int) -> Column:
+    """The hash as an unsigned number modulo ``parts``."""
+    return F.pmod(F.pmod(a, F.lit(parts)) + F.when(a < 0, (1 << 64) % parts).otherwise(0), F.lit(parts))
+
+
+def _levels(spark: SparkSession, keys: DataFrame, rate: float) -> list[Level]:
+    levels: list[Level] = []
+    left = keys.where("listed")
+    while (level := _level(left, len(levels), rate)) is not None:
+        levels.append(level)
+        side = len(levels) % 2 == 0
+        # The other side's keys that every level so far lets through go into the next level.
+        left = keys.where(F.col("listed") == side).where(_passing(spark, levels)("a", "b") == len(levels))
+        rate = 0.5
+    return levels
 
 
 def keys_of(host: Column, path: Column, lengths: list[int]) -> Column:
@@ -173,9 +191,11 @@ def judge(pages: DataFrame, rules: list[tuple[str, str]] | None = None, labels:
     Rules go by their whole text; of those that fit, the longest wins (ties:
     the longer host). Without a rule, a url whose host has one of the listed
     labels is blocked, any other allowed. Null urls and urls without ://
-    have an empty host and path, no rule, and are allowed; repeated rows stay;
-    columns of the names added are replaced. Which keys are listed is settled
-    by the cascade; its answer is then only looked up among the (few) rules.
+    have an empty host and path, no rule, and are allowed; repeated rows stay,
+    an empty table gives no rows; columns of the four result names are
+    replaced, all others stay whatever their name. Which keys are listed is
+    settled by the cascade; its answer is then only looked up among the
+    rules, which are shipped once, whatever the corpus.
     """
     spark = pages.sparkSession
     rules = RULES if rules is None else rules
@@ -185,30 +205,28 @@ def judge(pages: DataFrame, rules: list[tuple[str, str]] | None = None, labels:
     work = split_url(pages.drop("rule", "verdict"), url_col)
     hosts = work.select("host", F.substring("path", 1, max(lengths)).alias("path")).distinct()
     with_labels = lambda h: F.transform(F.split(h, r"\.", -1), lambda x: F.concat(F.lit("."), x))
-    universe = hosts.select(F.explode(F.concat(keys_of(F.col("host"), F.col("path"), lengths), with_labels(F.col("host")))).alias("key"))
+    every = lambda host, path: F.concat(keys_of(host, path, lengths), with_labels(host))
+    universe = hosts.select(F.explode(every(F.col("host"), F.col("path"))).alias("key"))
     listed = spark.createDataFrame([(x,) for x in [*text, *("." + x for x in labels)]], "key string")
-    cascade = build(universe, listed)
-    work = work.withColumn("_keys", keys_of(F.col("host"), F.col("path"), lengths)).withColumn("_labels", with_labels(F.col("host")))
-    shipped = spark.sparkContext.broadcast(cascade)
+    shipped = spark.sparkContext.broadcast((build(universe, listed), dict(zip(text, (v for v, _ in rules)))))
 
-    @F.pandas_udf("array<string>")
-    def members(keys: pd.Series, a: pd.Series, b: pd.Series) -> pd.Series:
-        n = keys.map(len).to_numpy()
+    @F.pandas_udf("rule string, verdict string")
+    def judged(keys: pd.Series, a: pd.Series, b: pd.Series) -> pd.DataFrame:
+        cascade, verdict_of = shipped.value
+        owner = np.repeat(np.arange(len(keys)), keys.map(len).to_numpy(np.int64))
         flat = [k for ks in keys for k in ks]
-        x, y = (np.concatenate([np.asarray(v, np.int64) for v in s] or [np.zeros(0, np.int64)]).view(np.uint64) for s in (a, b))
-        listed = shipped.value.member(x, y)
-        out, at = [], 0
-        for m in n:
-            out.append([k for k, d in zip(flat[at : at + m], listed[at : at + m]) if d])
-            at += m
-        return pd.Series(out)
-
-    work = work.withColumn("_all", F.concat("_keys", "_labels"))
-    work = work.withColumn("_in", members("_all", F.transform("_all", lambda k: F.xxhash64(k)), F.transform("_all", lambda k: F.xxhash64(k, F.lit(1)))))
-    fits = F.filter("_in", lambda k: ~k.startswith("."))
-    ranked = F.array_sort(F.transform(fits, lambda k: F.struct((-F.char_length(k)).alias("n"), (F.char_length(F.substring_index(k, "/", 1)) * -1).alias("h"), k.alias("k"))))
-    verdict = F.create_map(*(F.lit(x) for t, (v, _) in zip(text, rules) for x in (t, v))) if rules else None
-    work = work.withColumn("rule", F.when(F.size(ranked) > 0, ranked[0]["k"]))
-    default = F.when(F.exists("_in", lambda k: k.startswith(".")), "block").otherwise("allow")
-    work = work.withColumn("verdict", F.coalesce(F.try_element_at(verdict, F.col("rule")), default) if verdict is not None else default)
-    return work.drop("_keys", "_labels", "_all", "_in")
+        x, y = (np.concatenate([np.zeros(0, np.int64), *(np.asarray(v, np.int64) for v in s)]).view(np.uint64) for s in (a, b))
+        rule, verdict = [None] * len(keys), ["allow"] * len(keys)
+        best = [(-1, -1)] * len(keys)
+        for i in np.flatnonzero(cascade.member(x, y)).tolist():
+            row, key = owner[i], flat[i]
+            if key.startswith("."):
+                if rule[row] is None:
+                    verdict[row] = "block"
+            elif (rank := (len(key), key.index("/"))) > best[row]:
+                best[row], rule[row], verdict[row] = rank, key, verdict_of[key]
+        return pd.DataFrame({"rule": rule, "verdict": verdict}, dtype=object)
+
+    work = work.select(F.struct(*(F.col(f"`{c}`") for c in work.columns)).alias("_row"), every(F.col("host"), F.col("path")).alias("_all"))
+    found = judged("_all", F.transform("_all", lambda k: F.xxhash64(k)), F.transform("_all", lambda k: F.xxhash64(k, F.lit(1))))
+    return work.select("_row", found.alias("_found")).select("_row.*", "_found.rule", "_found.verdict")

@@ -407,10 +407,17 @@ def test_media(spark, odd):
 def test_cascade_is_exact(spark):
     keys = spark.range(3000).select(F.concat(F.lit("k"), "id").alias("key"))
     listed = spark.range(0, 3000, 37).select(F.concat(F.lit("k"), "id").alias("key"))
-    c = urlfilter.build(keys, listed.unionByName(spark.createDataFrame([("outside",), (None,)], "key string")))
-    rows_ = keys.select("key", F.xxhash64("key").alias("a"), F.xxhash64("key", F.lit(1)).alias("b")).toPandas()
-    got = c.member(rows_["a"].to_numpy().view(np.uint64), rows_["b"].to_numpy().view(np.uint64))
-    assert {k for k, m in zip(rows_["key"], got) if m} == {f"k{i}" for i in range(0, 3000, 37)}
+    listed = listed.unionByName(spark.createDataFrame([("outside",), (None,)], "key string"))
+    old = urlfilter.MOST_BITS
+    try:
+        for urlfilter.MOST_BITS in (old, 100):
+            c = urlfilter.build(keys, listed)
+            rows_ = keys.select("key", F.xxhash64("key").alias("a"), F.xxhash64("key", F.lit(1)).alias("b")).toPandas()
+            got = c.member(rows_["a"].to_numpy().view(np.uint64), rows_["b"].to_numpy().view(np.uint64))
+            assert {k for k, m in zip(rows_["key"], got) if m} == {f"k{i}" for i in range(0, 3000, 37)}
+            assert (len(c.parts) > 1) == (urlfilter.MOST_BITS == 100)
+    finally:
+        urlfilter.MOST_BITS = old
 
 
 def test_urls(spark):
