@@ -75,7 +75,7 @@ def op10_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     found = media.fingerprint(table(spark, sf_dir, "documents"))
     digest = F.sha2(F.concat_ws(";", F.concat_ws(",", F.transform("fp_time", lambda x: x.cast("string"))), F.concat_ws(",", F.transform("fp_code", lambda x: x.cast("string")))), 256)
-    return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", digest.alias("feature"), "n_peaks", F.size("fp_code").cast("long").alias("n_pairs"))
+    return found.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", digest.alias("feature"), "n_peaks", F.size("fp_code").cast("long").alias("n_pairs"), "fp_time", "fp_code")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

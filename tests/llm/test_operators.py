@@ -404,6 +404,32 @@ def test_media(spark, odd):
     assert set(bin_.tolist()) & {32}
 
 
+def test_media_by_hand(spark):
+    """Spectra by the sum that defines them, peaks and pairs in plain loops, over texts long and short."""
+    r = random.Random(6)
+    texts = ["", "abc", "".join(r.choice("ab cd\n") for _ in range(2000)), "xyz " * 400, "é" * 300]
+    got = {x["doc_id"]: x for x in media.fingerprint(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    n = np.arange(media.FRAME)
+    bins = np.exp(-2j * np.pi * np.outer(np.arange(media.FRAME // 2 + 1), n) / media.FRAME)
+    window = 0.5 - 0.5 * np.cos(2 * np.pi * n / (media.FRAME - 1))
+    for i, text in enumerate(texts):
+        raw = text.encode()
+        x = np.frombuffer(raw + bytes(max(64, -(-len(raw) // 64) * 64) - len(raw)), np.uint8).astype(float) - 128
+        count = 1 + max(0, -(-(len(x) - media.FRAME) // media.HOP))
+        x = np.concatenate([x, np.zeros(count * media.HOP + media.FRAME)])
+        power = np.array([np.abs(bins @ (x[t * media.HOP : t * media.HOP + media.FRAME] * window)) ** 2 for t in range(count)])
+        strong = {}
+        for t in range(count):
+            for band, (a, b) in enumerate(zip(media.BANDS, media.BANDS[1:])):
+                strong[t, band] = (power[t, a:b].max(), a + int(power[t, a:b].argmax()))
+        peaks = [(t, strong[t, band][1]) for t in range(count) for band in range(4) if strong[t, band][0] > media.STRENGTH * power[t, 1:].mean() and all(strong[t, band][0] >= strong[o, band][0] * (1 - 1e-5) for o in range(max(0, t - media.NEAR), min(count, t + media.NEAR + 1)))]
+        pairs = sorted((t, a << 14 | b << 6 | u - t) for k, (t, a) in enumerate(peaks) for u, b in peaks[k + 1 : k + 1 + media.FAN] if u - t <= media.REACH)
+        mine = list(zip(got[i]["fp_time"], got[i]["fp_code"]))
+        # Single precision may turn a tie between equal frames.
+        assert len(set(mine) ^ set(pairs)) <= 0.02 * max(1, len(pairs)), (i, len(mine), len(pairs))
+    assert sum(x["n_peaks"] for x in got.values()) > 5
+
+
 def test_cascade_is_exact(spark):
     keys = spark.range(3000).select(F.concat(F.lit("k"), "id").alias("key"))
     listed = spark.range(0, 3000, 37).select(F.concat(F.lit("k"), "id").alias("key"))
