@@ -97,9 +97,10 @@ def repeats(docs: DataFrame, id_col: str, text_col: str, least: int, scratch: Sc
     places = scratch.keep(fingerprints(keyed, "_t", ["_id", "_k"], least), "fingerprints")
     spot = F.xxhash64("_id", "_k", "line")
     shared = places.groupBy("fp").agg(F.min(spot).alias("a"), F.max(spot).alias("z")).where("a <> z").select("fp")
-    found = places.join(shared, "fp").select("_id", "_k", F.explode("at").alias("w")).select("_id", "_k", "w.*")
+    found = scratch.keep(places.join(shared, "fp").select("_id", "_k", F.explode("at").alias("w")).select("_id", "_k", "w.*"), "extended")
     place = F.struct("_id", "_k", "first")
-    firsts = found.groupBy("h").agg(F.min(place).alias("_f"), F.max(place).alias("_z")).where("_f <> _z")
+    # Written, so that the join below has a plain shuffle on both sides and a frequent window can be split.
+    firsts = scratch.keep(found.groupBy("h").agg(F.min(place).alias("_f"), F.max(place).alias("_z")).where("_f <> _z").select("h", "_f"), "firsts")
     later = found.join(firsts, "h").where(~place.eqNullSafe(F.col("_f")))
     return later.select("_id", "_k", F.explode(F.sequence("first", "last")).alias("p")).groupBy("_id", "_k").agg(F.array_sort(F.collect_set("p")).alias("removed"))
 
