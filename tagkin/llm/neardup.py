@@ -614,7 +614,8 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percen
     scratch = Scratch(docs.sparkSession, "neardup")
     rows, labels = _labelled(docs, scratch, id_col, text_col, percent)
     own = rows.select("id", "text_key", "key", "n").join(labels, "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-    least = own.where("n > 0").groupBy("comp").agg(F.min("id").alias("least"))
+    # Written, so that the join below has a plain shuffle on both sides and a large component can be split.
+    least = scratch.keep(own.where("n > 0").groupBy("comp").agg(F.min("id").alias("least")), "least")
     out = own.join(least, "comp", "left")
     more = [F.col("text_key").alias(text_key)] if text_key else []
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("id")).alias("component_id"), *more)
