@@ -158,8 +158,10 @@ def bound_check(spark, d):
 def metric_axiom_check(spark, d):
     """Identity, symmetry and triangle of R, F, D and the capped value over all distinct skeletons of each host, where the clustering measures; the capped one breaks the triangle."""
     s = T.dedupe(_store(spark, d))
-    side = lambda i, x: s.select("provider", F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
-    every = cascade.d_capped(cascade.with_struct(cascade.with_bounds(side("i", "a").join(side("j", "b"), "provider"))), DELTA)
+    bins = lambda i, x: s.select(F.col("page_id").alias(i), F.col("bins").alias(f"f{x}"))
+    scored = cascade.scores_of_all(s, "page_id", key="provider", both=True).withColumnsRenamed({"u": "i", "v": "j"})
+    every = cascade.with_bounds(scored.join(bins("i", "a"), "i").join(bins("j", "b"), "j")).withColumn("d", D.d_struct(F.col("lcs"), F.col("na"), F.col("nb")))
+    every = every.withColumn("capped", F.when(F.col("r") > DELTA, F.col("r")).when(F.col("f") > DELTA, F.col("f")).otherwise(F.col("d")))
     return checks.metric_axioms_within(every, ["r", "f", "d", "capped"]).select("identity", "symmetry", "triangle", "distance")
 
 
@@ -276,6 +278,12 @@ def prune_equals_plain(spark, d):
         gain = measures.pruning_gain(kcenter.furthest_first(s, K, dist, counters=True), kcenter.furthest_first(s, K, dist, rule, counters=True)).agg(F.sum("plain_calls").alias("plain_calls"), F.sum("pruned_calls").alias("pruned_calls"))
         one = differ.crossJoin(gain).select(F.lit(name).alias("corpus"), F.lit(dist).alias("dist"), F.lit(rule).alias("rule"), "differing", "plain_calls", "pruned_calls")
         out = one if out is None else out.unionByName(one)
+    kept = Written(spark, "vectors_compared")
+    for metric in ("euclidean", "angular"):
+        a, b = (kept.keep(kcenter.vectors(table(spark, d, "embeddings"), K, metric=metric, prune=p)) for p in (False, True))
+        both = a.select("vec_id", F.col("center_id").alias("x"), F.col("calls").alias("plain")).join(b.select("vec_id", F.col("center_id").alias("y"), F.col("calls").alias("pruned")), "vec_id")
+        one = both.agg(F.sum(F.when(F.col("x").eqNullSafe(F.col("y")), 0).otherwise(1)).alias("differing"), F.sum("plain").alias("plain_calls"), F.sum("pruned").alias("pruned_calls"))
+        out = out.unionByName(one.select(F.lit("embeddings").alias("corpus"), F.lit(metric).alias("dist"), F.lit("paper").alias("rule"), "differing", "plain_calls", "pruned_calls"))
     return out
 
 
@@ -565,6 +573,16 @@ def screen_anti(spark, d):
     return classify.screen(planted.pages(spark, d).select("page_id", "provider"), _listed(spark, d))
 
 
+@query(O.STATIC_LIST)
+def static_list(spark, d):
+    """Scores of a hand-kept list that knows a few of the parking providers: what it names is spam, all else regular."""
+    names = spark.createDataFrame([(p,) for p in O.KNOWN_PARKING], "provider string")
+    p = planted.pages(spark, d).select("page_id", "provider", "truth")
+    hit = classify.screen(p, names, keep="listed").select("page_id", F.lit("spam").alias("predicted"))
+    sites = p.join(hit, "page_id", "left").withColumn("predicted", F.coalesce("predicted", F.lit("regular")))
+    return measures.confusion(sites).select("truth", "predicted", "n", _r("pct"))
+
+
 @query(O.REDIRECTS)
 def redirects(spark, d):
     return classify.redirects(planted.pages(spark, d, refresh=True))
@@ -592,8 +610,43 @@ def lsh_clusters(spark, d):
 def label_rounds(spark, d):
     """The log of the labelling rounds over the whole planted pool until no page is left, with the planted truth as voter and an eighth of the pool as seeds, 24 at least."""
     s = _planted(spark, d).drop("provider")
-    log = labeling.propagate(s, lambda p: F.col("truth"), seeds_per_round=24, max_rounds=None, seeds_share=0.125)[1]
-    return spark.createDataFrame([(r["round"], r["votes"], r["labelled"], r["remaining"]) for r in log], "round int, votes int, labelled int, remaining int")
+    return _log(spark, labeling.propagate(s, lambda p: F.col("truth"), seeds_per_round=24, max_rounds=None, seeds_share=0.125)[1])
+
+
+def _log(spark: SparkSession, log: list[dict]) -> DataFrame:
+    fields = "round int, votes int, labelled int, remaining int, pages_per_vote double"
+    return spark.createDataFrame([tuple(r[f.split()[0]] for f in fields.split(", ")) for r in log], fields)
+
+
+def _judged_documents(spark: SparkSession, d: str) -> DataFrame:
+    """Every document with a quality label: words in place of tags, its source as provider, low quality as spam."""
+    judged = table(spark, d, "labels").groupBy("doc_id").agg(F.min("quality").alias("quality")).where("quality is not null")
+    words = F.split(F.lower(F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), r"\s+", " "))), " ")
+    docs = table(spark, d, "documents").select(F.col("doc_id").alias("page_id"), F.col("source").alias("provider"), F.filter(words, lambda w: w != "").alias("tok")).join(judged.withColumnRenamed("doc_id", "page_id"), "page_id")
+    vote = F.when(F.col("quality") == 0, "spam").otherwise("regular").alias("truth")
+    return docs.select("page_id", "provider", "tok", F.size("tok").alias("n"), length_bins("tok", whole=True).alias("bins"), vote)
+
+
+def _documents_labelled(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, list[dict]]:
+    s = Written(spark, "judged").keep(_judged_documents(spark, d))
+    return s, *labeling.propagate(s.drop("provider"), lambda p: F.col("truth"), seeds_per_round=24, max_rounds=None, seeds_share=0.5)
+
+
+@query()
+def label_rounds_documents(spark, d):
+    """The log with a second voter, the quality labels of `documents`, over their words: half of the pool as seeds, as prose has few near copies to take a vote over."""
+    return _log(spark, _documents_labelled(spark, d)[2])
+
+
+@query()
+def document_providers(spark, d):
+    """Sources of `documents` by majority of the labels that the rounds gave, and the share of labels that differ from the voter's own answer."""
+    s, labels, _ = _documents_labelled(spark, d)
+    got = s.join(labels.select("page_id", "label"), "page_id")
+    wrong = got.groupBy("provider").agg(F.avg((F.col("label") != F.col("truth")).cast("double")).alias("differing"))
+    # Sources may be null: joined as equal.
+    truth = labeling.provider_truth(got).withColumnRenamed("provider", "p")
+    return wrong.join(truth, F.col("provider").eqNullSafe(F.col("p"))).select("provider", "n", _r("spam_share"), "verdict", _r("differing"))
 
 
 # Supporting operators -----------------------------------------------------------------------------------------

@@ -8,7 +8,11 @@ from pyspark.sql import functions as F
 BINS = 11
 
 
-def length_bins(tokens: Column | str, bins: int = BINS) -> Column:
-    """Entry b counts keywords of length b, the last one all that are longer. Slashes and attributes don't count."""
-    sizes = F.transform(tokens, lambda t: F.least(F.length(F.regexp_extract(t, r"^/?([a-z0-9-]*)", 1)), F.lit(bins)))
+def length_bins(tokens: Column | str, bins: int = BINS, whole: bool = False) -> Column:
+    """Entry b counts keywords of length b, the last one all that are longer. Slashes and attributes don't count.
+
+    ``whole``: for sequences that are no tags, whole tokens count. Every token needs a length, else the fingerprint bounds no distance.
+    """
+    length = lambda t: F.length(t) if whole else F.length(F.regexp_extract(t, r"^/?([a-z0-9-]*)", 1))
+    sizes = F.transform(tokens, lambda t: F.least(length(t), F.lit(bins)))
     return F.transform(F.sequence(F.lit(1), F.lit(bins)), lambda b: F.size(F.filter(sizes, lambda s: s == b)))

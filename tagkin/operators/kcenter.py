@@ -351,31 +351,41 @@ def coreset(store: DataFrame, k: int, dist: str = "D", delta: float = DELTA, par
     return base.groupBy("provider", "slice").cogroup(second.crossJoin(spark.range(n).select(F.col("id").alias("slice"))).groupBy("provider", "slice")).applyInPandas(nearest, MEMBERS)
 
 
-def vectors(table: DataFrame, k: int, id_col: str = "vec_id", vector: str = "embedding", label: str = "label", metric: str = "euclidean") -> DataFrame:
-    """(id, cluster, center_id, dist, label) of vectors under the Euclidean or angular distance, by distributed rounds in built-in expressions.
+def vectors(table: DataFrame, k: int, id_col: str = "vec_id", vector: str = "embedding", label: str = "label", metric: str = "euclidean", prune: bool = False) -> DataFrame:
+    """(id, cluster, center_id, dist, label, calls) of vectors under the Euclidean or angular distance, by distributed rounds in built-in expressions.
 
     A round is one map and one partial aggregation for the farthest vector,
     the only row that the driver sees; the state (id, cluster, dist) is
-    written every few rounds, the vectors stay where they are.
+    written every few rounds, the vectors stay where they are. ``prune``:
+    vectors within half the gap between their centre and the new one are not
+    measured. ``calls``: distances measured for the vector.
     """
     from tagkin.functions import distance as D
     from tagkin.plans.state import Written
 
     kept = Written(table.sparkSession, "vectors")
     measure = {"euclidean": D.euclidean, "angular": D.angular}[metric]
-    state = table.select(F.col(id_col).alias("id"), F.col(vector).alias("x"), F.col(label).alias("label")).withColumns({"cluster": F.lit(-1), "center_id": F.lit(None).cast("long"), "dist": F.lit(float("inf"))})
+    state = table.select(F.col(id_col).alias("id"), F.col(vector).alias("x"), F.col(label).alias("label")).withColumns({"cluster": F.lit(-1), "center_id": F.lit(None).cast("long"), "dist": F.lit(float("inf")), "calls": F.lit(0)})
+    heads: list[np.ndarray] = []
     for number in range(k):
         order = F.struct(F.col("dist"), -F.col("id"))
         head = state.agg(F.max_by(F.struct("id", "x"), order).alias("h"), F.max("dist").alias("most")).first()
         if head["h"] is None or head["most"] <= 0:
             break
-        center = F.array(*(F.lit(float(v)) for v in head["h"]["x"]))
-        state = state.withColumn("new", F.when(F.col("id") == head["h"]["id"], 0.0).otherwise(measure(F.col("x"), center)))
-        nearer = F.col("new") < F.col("dist")
-        state = state.withColumns({"cluster": F.when(nearer, number).otherwise(F.col("cluster")), "center_id": F.when(nearer, F.lit(head["h"]["id"])).otherwise(F.col("center_id")), "dist": F.when(nearer, F.col("new")).otherwise(F.col("dist"))}).drop("new")
+        at = np.array(head["h"]["x"], float)
+        center = F.array(*(F.lit(float(v)) for v in at))
+        asked = F.lit(True)
+        if prune and heads:
+            # A hair below half the gap, so that rounding never rules a vector out.
+            gaps = Vectors(np.stack([*heads, at]), metric).many(np.arange(number), number)[0]
+            asked = F.col("dist") > F.element_at(F.array(*(F.lit(float(g) / 2 - 1e-9) for g in gaps)), F.col("cluster") + 1)
+        heads.append(at)
+        state = state.withColumn("new", F.when(F.col("id") == head["h"]["id"], 0.0).when(asked, measure(F.col("x"), center)))
+        nearer = F.coalesce(F.col("new") < F.col("dist"), F.lit(False))
+        state = state.withColumns({"cluster": F.when(nearer, number).otherwise(F.col("cluster")), "center_id": F.when(nearer, F.lit(head["h"]["id"])).otherwise(F.col("center_id")), "dist": F.when(nearer, F.col("new")).otherwise(F.col("dist")), "calls": F.col("calls") + F.col("new").isNotNull().cast("int")}).drop("new")
         if number % 4 == 3:
             state = kept.keep(state)
-    return state.select(F.col("id").alias(id_col), "cluster", "center_id", "dist", "label")
+    return state.select(F.col("id").alias(id_col), "cluster", "center_id", "dist", "label", "calls")
 
 
 def curve(store: DataFrame, grid: list[int], dist: str = "D", prune: str | None = "paper", delta: float = DELTA, max_group_rows: int = MAX_GROUP_ROWS) -> DataFrame:

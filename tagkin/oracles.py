@@ -172,6 +172,9 @@ NS_SCREEN = f"{_NS} select concat('site', page_id, '.example.org') \"domain\", c
 _LISTED = f"pl as ({planted.page_sql(planted.DUCK_JOINED)}), li as (select provider from pl group by provider having avg(case when truth = 'spam' then 1.0 else 0 end) > 0.5)"
 SCREEN_SEMI = f"with {_LISTED} select page_id, provider from pl where provider in (select provider from li)"
 SCREEN_ANTI = f"with {_LISTED} select page_id, provider from pl where provider not in (select provider from li)"
+#: The parking providers that a hand-kept list knows; the planted corpus has two more.
+KNOWN_PARKING = ["0", "5", "10"]
+STATIC_LIST = f"with pl as ({planted.page_sql(planted.DUCK_JOINED)}), sc as (select truth, case when provider in ({', '.join(repr(x) for x in KNOWN_PARKING)}) then 'spam' else 'regular' end predicted from pl), {_CELLS.format('sc')} select truth, predicted, n, round(100.0 * n / sum(n) over (), 6) pct from cf"
 REDIRECTS = f"with pl as ({planted.page_sql(planted.DUCK_JOINED, True)}) select page_id, concat('park', provider, '.example.net') target_host from pl where kind = 'parking' and page_id % 4 = 0"
 REDIRECT_VERDICTS = f"with r as ({REDIRECTS}) select 'spam' predicted, count(*) n from r having count(*) > 0"
 _SITE_TEXT = r"trim(regexp_replace(regexp_replace(coalesce(html, ''), '(?is)<(?:script|style)\b[^>]*>.*?</(?:script|style)\s*>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'))"

@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 from tagkin.functions import distance as D
 
 DELTA = 0.25
+#: Centres that may be sent to every task.
+MOST_CENTERS = 4_096
 
 
 def pairs_within(store: DataFrame, key: str = "provider") -> DataFrame:
@@ -24,15 +26,21 @@ def pairs_within(store: DataFrame, key: str = "provider") -> DataFrame:
     return side("i", "a").join(side("j", "b"), key).where("i < j")
 
 
-def scores_of_all(sequences: DataFrame, id_col: str, per_block: int = 128) -> DataFrame:
-    """(u, v, na, nb, lcs) of all pairs u < v of (id, tok); rows without id pair with nothing.
+def scores_of_all(sequences: DataFrame, id_col: str, per_block: int = 128, key: str | None = None, both: bool = False) -> DataFrame:
+    """([key,] u, v, na, nb, lcs) of all pairs u < v of (id, tok), within each ``key`` if one is named; rows without id pair with nothing.
 
     Ids are dealt into blocks of about ``per_block`` and every two blocks meet
-    in one task, so that a sequence travels once per block, not once per pair.
+    in one task, so that a sequence travels once per block, not once per pair,
+    and pairs leave without their sequences. ``both``: every pair in both
+    orders, each aligned anew, and each id with itself.
     """
-    known = sequences.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), "tok")
-    blocks = max(1, math.ceil(known.count() / per_block))
-    dealt = known.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    group = [key] if key else []
+    known = sequences.where(F.col(id_col).isNotNull()).select(F.col(id_col).alias("id"), "tok", *group)
+    if key:
+        known = known.join(known.groupBy(key).agg(F.ceil(F.count("*") / per_block).cast("int").alias("blocks")), key)
+    else:
+        known = known.withColumn("blocks", F.lit(max(1, math.ceil(known.count() / per_block))))
+    dealt = known.withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).drop("blocks")
     dealt = dealt.withColumns({"x": F.least("block", "other"), "y": F.greatest("block", "other")})
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
@@ -40,15 +48,20 @@ def scores_of_all(sequences: DataFrame, id_col: str, per_block: int = 128) -> Da
         items = lambda b: [(i, tuple(t)) for i, t, at in zip(frame["id"], frame["tok"], frame["block"]) if at == b]
         left, rows = items(x), []
         right = left if x == y else items(y)
-        for i, a in left:
-            mask = D.masks(a)
-            for j, b in right:
-                if x != y or i < j:
-                    score = D.score_with(mask, len(a), b)
-                    rows.append((i, j, len(a), len(b), score) if i < j else (j, i, len(b), len(a), score))
-        return pd.DataFrame(rows, columns=["u", "v", "na", "nb", "lcs"])
-
-    return dealt.groupBy("x", "y").applyInPandas(run, "u long, v long, na int, nb int, lcs int")
+        for one, two in [(left, right)] if x == y or not both else [(left, right), (right, left)]:
+            for i, a in one:
+                mask = D.masks(a)
+                for j, b in two:
+                    if both or x != y or i < j:
+                        score = D.score_with(mask, len(a), b)
+                        rows.append((i, j, len(a), len(b), score) if both or i < j else (j, i, len(b), len(a), score))
+        out = pd.DataFrame(rows, columns=["u", "v", "na", "nb", "lcs"])
+        if key:
+            out.insert(0, key, frame[key].iloc[0])
+        return out
+
+    fields = "u long, v long, na int, nb int, lcs int"
+    return dealt.groupBy(*group, "x", "y").applyInPandas(run, f"{key} {known.schema[key].dataType.simpleString()}, {fields}" if key else fields)
 
 
 def with_bounds(pairs: DataFrame) -> DataFrame:
@@ -107,10 +120,20 @@ def size_band_pairs(store: DataFrame, delta: float = DELTA) -> DataFrame:
     return a.join(b, "band").where("i < j").withColumn("r", r).where(F.col("r") <= delta + 1e-12).select("i", "j", "r")
 
 
-def nearest_center(store: DataFrame, centers: DataFrame) -> DataFrame:
-    """(page_id, center_id, d) of every page; ties to the lowest centre. ``centers`` has at most a few rows per provider."""
-    side = lambda df, i, x: df.select(F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
-    # The centre goes left, so that its masks serve a run of pages.
-    pairs = side(store, "j", "b").crossJoin(F.broadcast(side(centers, "i", "a")))
+def nearest_center(store: DataFrame, centers: DataFrame, key: str | None = None) -> DataFrame:
+    """(page_id, center_id, d) of every page; ties to the lowest centre.
+
+    With ``key`` a page meets its own provider's centres only, in a join that
+    Spark sizes, and pages of providers without centres are left out. Without
+    it ``centers`` is one list for all pages, of ``MOST_CENTERS`` rows at most.
+    """
+    side = lambda df, i, x: df.select(*([key] if key else []), F.col("page_id").alias(i), F.col("n").alias(f"n{x}"), F.col("bins").alias(f"f{x}"), F.col("tok").alias(f"t{x}"))
+    pages, heads = side(store, "j", "b"), side(centers, "i", "a")
+    if key:
+        pairs = pages.join(heads, key)
+    else:
+        if heads.limit(MOST_CENTERS + 1).count() > MOST_CENTERS:
+            raise ValueError(f"more than {MOST_CENTERS} centres for all pages alike: name the column that tells which belong to a page")
+        pairs = pages.crossJoin(F.broadcast(heads))
     best = with_struct(pairs).groupBy("j").agg(F.min(F.struct("d", "i")).alias("m"))
     return best.select(F.col("j").alias("page_id"), F.col("m.i").alias("center_id"), F.col("m.d").alias("d"))

@@ -232,3 +232,57 @@ def test_closer_changes_nothing():
     for kind in ("R", "F", "D", "capped"):
         got = [kcenter.furthest_first_local(80, 9, kcenter.Pages(tok, n, bins, kind), None, closer=c) for c in (False, True)]
         assert got[0].centers == got[1].centers and (got[0].owner == got[1].owner).all() and np.allclose(got[0].dist, got[1].dist)
+
+
+def test_embeddings_pruned(spark, sf):
+    got = {(r["corpus"], r["dist"], r["rule"]): r for r in catalog.queries()["prune_equals_plain"](spark, sf).collect()}
+    for metric in ("euclidean", "angular"):
+        r = got["embeddings", metric, "paper"]
+        assert r["differing"] == 0 and 0 < r["pruned_calls"] <= r["plain_calls"]
+    assert all(r["differing"] == 0 for key, r in got.items() if key[1:] != ("capped", "paper"))
+
+
+def test_distributed_vectors_by_hand(spark):
+    r = np.random.default_rng(5)
+    x = np.concatenate([r.normal(c, 0.1, size=(30, 4)) for c in (0, 3, 6, 9)])
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    plain, pruned = ({a["vec_id"]: a for a in kcenter.vectors(df, 8, prune=p).collect()} for p in (False, True))
+    assert all(plain[i]["center_id"] == pruned[i]["center_id"] and plain[i]["dist"] == pruned[i]["dist"] for i in plain)
+    assert sum(a["calls"] for a in pruned.values()) < sum(a["calls"] for a in plain.values()) == 8 * 120
+    local = kcenter.furthest_first_local(120, 8, kcenter.Vectors(x))
+    assert [local.centers[o] for o in local.owner] == [plain[i]["center_id"] for i in range(120)]
+
+
+def test_axioms_by_brute_force(spark, sf):
+    """Counts of broken axioms over all distinct skeletons of each host, three pages at a time."""
+
+    s = T.dedupe(catalog._store(spark, sf)).toPandas()
+    want = dict.fromkeys("RFDC", 0)
+    for _, frame in s.groupby("provider"):
+        tok, n = [tuple(t) for t in frame["tok"]], frame["n"].to_numpy()
+        for name in want:
+            pages = kcenter.Pages(tok, n, list(frame["bins"]), "capped" if name == "C" else name)
+            x = np.array([[pages(i, j)[0] for j in range(len(tok))] for i in range(len(tok))])
+            want[name] += sum(int(x[i, k] > x[i, j] + x[j, k] + 1e-12) for i in range(len(tok)) for j in range(len(tok)) for k in range(len(tok)))
+    got = {r["distance"]: r for r in catalog.queries()["metric_axiom_check"](spark, sf).collect()}
+    assert {c: got[m]["triangle"] for c, m in zip("RFDC", ("r", "f", "d", "capped"))} == want
+    assert all(r["identity"] == r["symmetry"] == 0 for r in got.values())
+
+
+def test_second_voter(spark, sf):
+    log = sorted(catalog.queries()["label_rounds_documents"](spark, sf).collect())
+    judged = catalog._judged_documents(spark, sf).toPandas()
+    assert sum(r["labelled"] for r in log) == len(judged) and log[-1]["remaining"] == 0
+    assert all(abs(r["pages_per_vote"] - r["labelled"] / r["votes"]) < 1e-6 for r in log if r["votes"])
+    got = {r["provider"]: r for r in catalog.queries()["document_providers"](spark, sf).collect()}
+    assert {p: r["n"] for p, r in got.items()} == judged["provider"].value_counts(dropna=False).to_dict()
+    assert all(0 <= r["differing"] <= 0.5 for r in got.values())
+
+
+def test_nearest_center_within_providers(spark, sf):
+    from tagkin.plans import cascade
+
+    s = catalog._store(spark, sf, "suffix")
+    heads = s.groupBy("provider").agg(F.min("page_id").alias("page_id"))
+    got = cascade.nearest_center(s, s.join(heads, ["provider", "page_id"]), "provider").collect()
+    assert {r["page_id"]: r["center_id"] for r in got} == {r["page_id"]: r["h"] for r in s.join(heads.withColumnRenamed("page_id", "h"), "provider").collect()}

@@ -1,5 +1,6 @@
 import datetime
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from tagkin import streaming
@@ -30,3 +31,34 @@ def test_late_and_repeated(spark, tmp_path):
         days.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination(120)
     n = {r["start"].day: r["count"] for r in spark.read.parquet(str(tmp_path / "out")).collect()}
     assert n[1] == 1
+
+
+def test_online_centers(spark, sf, tmp_path):
+    """A provider's centres across triggers: never more than k, every page counted and within twice the reach of one of them."""
+    p = planted.pages(spark, sf).select("page_id", "provider", "html")
+    p.repartition(3).write.parquet(str(tmp_path / "in"))
+    stream = streaming.arriving(spark, str(tmp_path / "in"), "page_id long, provider string, html string", 1)
+    seen = []
+    q = streaming.online_centers(stream, 4).writeStream.outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).foreachBatch(lambda batch, number: seen.append(batch.collect())).trigger(availableNow=True).start()
+    q.awaitTermination(240)
+    assert len(seen) >= 3
+    last = {r["provider"]: r for rows in seen for r in rows}
+    pages = p.select("provider", T.tag_sequence("html").alias("tok")).toPandas()
+    assert set(last) == set(pages["provider"])
+    for provider, frame in pages.groupby("provider"):
+        r = last[provider]
+        assert r["n"] == len(frame) == sum(r["weight"]) and len(r["tok"]) <= 4
+        held = streaming.Online(4, tok=r["tok"], weight=r["weight"])
+        far = max(min(held.distance(i, tuple(t)) for i in range(len(held.tok))) for t in frame["tok"])
+        assert far <= 2 * r["reach"] + 1e-9
+
+
+def test_online_rule():
+    r = np.random.default_rng(3)
+    kinds = [tuple(r.choice(list("abcdef"), 40).tolist()) for _ in range(3)]
+    at = streaming.Online(3)
+    for i in range(60):
+        at.add(kinds[i % 3])
+    assert at.reach == 0 and sorted(at.weight) == [20, 20, 20] and set(at.tok) == set(kinds)
+    at.add(())
+    assert len(at.tok) <= 3 and sum(at.weight) == 61 and at.reach > 0
