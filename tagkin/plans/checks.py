@@ -7,14 +7,12 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tagkin.plans import cascade
-
 
 def bounds_hold(pairs: DataFrame) -> DataFrame:
-    """One row: pairs, viol_rf, viol_fd of r <= f <= d."""
-    work = cascade.with_struct(cascade.with_bounds(pairs))
-    bad = lambda x, y: F.coalesce(F.sum(F.when(F.col(x) > F.col(y) + 1e-12, 1).otherwise(0)), F.lit(0)).cast("long")
-    return work.agg(F.count("*").alias("pairs"), bad("r", "f").alias("viol_rf"), bad("f", "d").alias("viol_fd"))
+    """One row: pairs, viol_rf, viol_fd of r <= f <= d, from r, f, d and the number of page pairs (weight) of every row."""
+    count = lambda c: F.coalesce(F.sum(F.when(c, F.col("weight")).otherwise(0)), F.lit(0)).cast("long")
+    bad = lambda x, y: count(F.col(x) > F.col(y) + 1e-12)
+    return pairs.agg(count(F.lit(True)).alias("pairs"), bad("r", "f").alias("viol_rf"), bad("f", "d").alias("viol_fd"))
 
 
 def metric_axioms(dist: DataFrame) -> DataFrame:
