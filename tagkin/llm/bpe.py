@@ -35,12 +35,14 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
+from tagkin.llm.shared import HELD
+
 #: The split pattern of the byte-level vocabulary.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 NEVER = 1 << 60
-CACHE_WORDS = 300_000
-CACHE_ARCS = 1_000_000
+CACHE_WORDS = 200_000
+CACHE_ARCS = 400_000
 MOST_STEPS = 400_000
 
 
@@ -246,7 +248,7 @@ def load(path: str) -> dict:
     return {"labels": labels, "merges": merges, "special": special}
 
 
-_codecs: dict[str, Codec] = {}
+_codecs: dict[str, Codec] = HELD.setdefault("bpe", {})
 
 
 def codec(key: str, spec: dict) -> Codec:

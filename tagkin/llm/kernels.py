@@ -15,7 +15,10 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK_BYTES = 2 << 20
+from tagkin.llm.shared import release
+
+#: Bytes of texts that one step works on: about fifty times as much memory.
+CHUNK_BYTES = 1 << 19
 
 _BASE = np.uint64(0x9E3779B97F4A7C55)
 _INV = np.uint64(pow(int(_BASE), -1, 1 << 64))
@@ -126,6 +129,7 @@ def buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 def chunks(batches: Iterable[pa.RecordBatch], text: str = "text", size: int = CHUNK_BYTES) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray, np.ndarray]]:
     """(rows, bytes, begin, stop) of about ``size`` bytes each; a longer text forms a chunk of its own, whole."""
+    release()
     for batch in batches:
         if not batch.num_rows:
             continue

@@ -41,7 +41,7 @@ SIG_BYTES = 64
 #: Of a block: members and bytes of signatures.
 MOST_MEMBERS, MOST_BYTES, FAN_OUT = 2048, 1 << 23, 16
 #: Words of signatures that one step of a traversal compares.
-SLICE_WORDS = 1 << 21
+SLICE_WORDS = 1 << 19
 MOST_FREQUENT, LEAST_FREQUENT = 1 << 20, 16
 FILTER_BITS = 26
 #: Parts of a packed shuffle, which a task holds one at a time.
@@ -353,12 +353,14 @@ def components(edges: DataFrame, scratch: Scratch) -> DataFrame:
     """
     edges = edges.where("a <> b")
     labels = edges.select(F.explode(F.array("a", "b")).alias("key")).distinct().withColumn("comp", F.col("key"))
-    while not edges.isEmpty():
+    left = every = edges.count()
+    while left:
         step = edges.select("a", "b").union(edges.select("b", "a")).groupBy("a").agg(F.min("b").alias("to")).select("a", F.least("a", "to").alias("to"))
-        step = scratch.keep(step, "step")
-        labels = scratch.keep(labels.join(step, labels["comp"] == step["a"], "left").select("key", F.coalesce("to", "comp").alias("comp")), "labels")
+        step = scratch.keep(step, "step", 2 * left)
+        labels = scratch.keep(labels.join(step, labels["comp"] == step["a"], "left").select("key", F.coalesce("to", "comp").alias("comp")), "labels", 2 * every)
         new = edges.join(step.withColumnRenamed("to", "x"), "a").join(step.select(F.col("a").alias("b"), F.col("to").alias("y")), "b")
-        edges = scratch.keep(new.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "edges")
+        edges = scratch.keep(new.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "edges", left)
+        left = edges.count()
     return labels
 
 

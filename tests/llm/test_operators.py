@@ -219,6 +219,48 @@ def comps(ids, links):
     return {d: root(d) for d in ids}
 
 
+def test_small_tables_are_few_files(spark, tmp_path):
+    """The rounds of the components write a file each where edges are few, whatever the number of partitions."""
+    from tagkin.llm.shared import Scratch
+
+    had = {k: spark.conf.get(k) for k in ("spark.sql.shuffle.partitions", "spark.sql.adaptive.coalescePartitions.enabled")}
+    scratch = Scratch(spark, "few")
+    scratch.root = str(tmp_path / "few")
+    r = random.Random(2)
+    keys = r.sample(range(10**6), 60)
+    edges = [(a, b) for a, b in zip(keys, keys[1:]) if keys.index(a) % 20 != 19] + [(keys[0], keys[0])]
+    try:
+        spark.conf.set("spark.sql.shuffle.partitions", 13)
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", False)
+        got = {x["key"]: x["comp"] for x in neardup.components(spark.createDataFrame(edges, "a long, b long"), scratch).collect()}
+    finally:
+        for k, v in had.items():
+            spark.conf.set(k, v)
+    assert got == {k: min(keys[i - i % 20 : i - i % 20 + 20]) for i, k in enumerate(keys)}
+    written = [len(list(d.glob("part-*"))) for d in (tmp_path / "few").iterdir()]
+    assert len(written) >= 3 and max(written) == 1
+
+
+def test_workers_let_go_of_other_operators(monkeypatch):
+    """A worker that has encoded holds no codec once it reads texts for another operator."""
+    import pyarrow as pa
+
+    from tagkin.llm import shared
+
+    assert shared.HELD["bpe"] is bpe._codecs
+    monkeypatch.setitem(shared.HELD, "bpe", {"some": object()})
+    monkeypatch.setitem(shared.HELD, "own", {"some": 1})
+    shared.release("own")
+    assert shared.HELD["bpe"] == {} and shared.HELD["own"]
+    shared.HELD["bpe"]["some"] = object()
+    batch = pa.RecordBatch.from_arrays([pa.array(["a b", None, "c" * 30, ""])], ["text"])
+    got = [(r.num_rows, bytes(d)) for r, d, _, _ in kernels.chunks([batch], size=8)]
+    assert b"".join(d for _, d in got) == b"a b" + b"c" * 30 and sum(n for n, _ in got) == 4
+    assert shared.HELD["bpe"] == {}
+    # Fifty times a chunk, twice, is well within what is left of an executor beside its JVM.
+    assert 2 * 50 * kernels.CHUNK_BYTES <= 100 << 20
+
+
 def test_neardup_group_near_the_limit(spark):
     """One text edited so that many pairs just fail: few pairs in the first traversal, each of the rest once, and no component lost."""
     r = np.random.default_rng(7)
